@@ -7,8 +7,14 @@ from importlib import import_module
 #: module, query function
 OPERATORS = (
     ("simhash", "op1_simhash"),
+    ("maxscore", "op2_maxscore"),
+    ("toxicity", "op3_toxicity"),
     ("tokenfile", "op4_token_file"),
+    ("wrapper", "op5_wrapper_induction"),
+    ("mixing", "op6_ipf_mixing"),
     ("packing", "op8_nnls_packing"),
+    ("anisotropic", "op9_anisotropic_ann"),
+    ("suffix", "op10_suffix_dedup"),
 )
 
 
