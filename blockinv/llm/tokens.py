@@ -1,19 +1,29 @@
-"""Whole-text tokenisation with a public tokenizer file, cached by white-space chunk.
-
-The tokenizer's pre-tokenizer never joins characters across a space, so a text's ids are the ids
-of its chunks one after another (special-token strings hold no space either). Each task encodes a
-chunk once and copies its ids afterwards; the cache is emptied at ``CACHE`` chunks, so memory
-stays bounded. This only changes speed, never ids.
+"""Whole-text tokenisation with a public tokenizer file, cached by pre-token.
+
+The tokenizer lower-cases a text, cuts it into pre-tokens by a pattern and merges bytes within each
+pre-token alone; the last id of a pre-token is one of those whose vocabulary entry ends in ``</w>``.
+So a task encodes each different pre-token once, many at a time in one call, and copies ids
+afterwards. Texts outside the range where this is certain (characters beyond Latin-1, control
+characters, special-token strings) go to the tokenizer whole. Speed changes, ids do not. The cache
+is emptied at ``CACHE`` entries, so memory stays bounded.
 """
 
 from __future__ import annotations
 
+import json
 import os
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
+import regex
 
 END = 1
-CACHE = 300_000
+CACHE = 600_000
+MARK = "</w>"
+CLOSE = " \x02"  # a chunk of its own behind each text, standing for END
+#: fixed value: the tokenizer file's own pre-token pattern
+PATTERN = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
 _LOADED: dict[str, "Encoder"] = {}
 
 
@@ -29,22 +39,78 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.known: dict[str, bytes] = {"": b""}
-
-    def encode(self, texts: list[str | None]) -> list[np.ndarray]:
-        """uint32 ids of each text, END appended; null counts as empty."""
+        vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
+        self.last = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.last[[i for t, i in vocabulary.items() if t.endswith(MARK)]] = True
+        self.fast = PATTERN.pattern in self.tokenizer.to_str().replace("\\\\", "\\")
+        self.bare = self._bare(Tokenizer) if self.fast else None
+        self.known: dict[str, bytes] = {}
+
+    def _bare(self, kind):
+        """The same merges for pre-tokens that are already normalised, one space apart."""
+        spec = json.loads(self.tokenizer.to_str())
+        spec["normalizer"] = None
+        spec["pre_tokenizer"]["pretokenizers"][0] = {"type": "WhitespaceSplit"}
+        return kind.from_str(json.dumps(spec))
+
+    def whole(self, text: str) -> bytes:
+        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+
+    def learn(self, fresh: list[str]) -> None:
+        for k in range(0, len(fresh), 4096):
+            part = fresh[k : k + 4096]
+            ids = np.array(self.bare.encode_batch_fast([" ".join(part)], add_special_tokens=False)[0].ids, "<u4")
+            cuts = ((np.flatnonzero(self.last[ids]) + 1) * 4).tolist()
+            if len(cuts) != len(part):
+                self.known.update((p, self.whole(p)) for p in part)
+                continue
+            body = ids.tobytes()
+            self.known.update(zip(part, [body[a:b] for a, b in zip([0, *cuts], cuts)]))
+
+    def prepared(self, text: str) -> str | None:
+        """Lower-cased text with single-character spaces if it is safe to cut, else None."""
+        text = text.replace("\n", " ").replace("\t", " ").replace("\r", " ")
+        if not self.fast or not text.isprintable() or "<|" in text:
+            return None
+        if not text.isascii():
+            try:
+                text.encode("latin-1")
+            except UnicodeEncodeError:
+                return None
+        return text.lower() + CLOSE
+
+    def chunks(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(ids, edges of the texts in them) of prepared texts: each different chunk is looked up once."""
+        lists = pc.split_pattern(pa.array(texts, pa.large_string()), " ")
+        coded = lists.flatten().dictionary_encode()
+        different, at = coded.dictionary.to_numpy(zero_copy_only=False).tolist(), coded.indices.to_numpy()
         known = self.known
         if len(known) > CACHE:
             known.clear()
-            known[""] = b""
-        chunks = [(t or "").replace("\n", " ").replace("\t", " ").split(" ") for t in texts]
-        fresh = list({c for cs in chunks for c in cs if c not in known})
-        for k in range(0, len(fresh), 20_000):
-            part = fresh[k : k + 20_000]
-            for c, e in zip(part, self.tokenizer.encode_batch(part, add_special_tokens=False)):
-                known[c] = np.array(e.ids, "<u4").tobytes()
+        known[""] = b""
+        known[CLOSE[1:]] = np.array([END], "<u4").tobytes()
+        parts = {c: PATTERN.findall(c) for c in different if c not in known}
+        self.learn(list({p for ps in parts.values() for p in ps}.difference(known)))
+        get = known.__getitem__
+        known.update([(c, b"".join(map(get, ps))) for c, ps in parts.items() if len(ps) != 1])
+        bodies = list(map(get, different))
+        size = np.fromiter(map(len, bodies), np.int64, len(bodies)) // 4
+        start = np.cumsum(size) - size
+        pool = np.frombuffer(b"".join(bodies), "<u4")
+        n = size[at]
+        after = np.cumsum(n)
+        ids = pool[np.repeat(start[at] - after + n, n) + np.arange(int(after[-1]) if len(after) else 0)]
+        edges = np.concatenate([[0], after])[lists.offsets.to_numpy()]
+        return ids, edges
+
+    def encode(self, texts: list[str | None]) -> list[np.ndarray]:
+        """uint32 ids of each text, END appended; null counts as empty."""
+        ready = [self.prepared(t or "") for t in texts]
+        safe = [t for t in ready if t is not None]
+        ids, edges = self.chunks(safe)
+        cut = iter(zip(edges[:-1].tolist(), edges[1:].tolist()))
         end = np.array([END], "<u4").tobytes()
-        return [np.frombuffer(b"".join(map(known.__getitem__, cs)) + end, "<u4") for cs in chunks]
+        return [np.frombuffer(self.whole(t or "") + end, "<u4") if r is None else ids[slice(*next(cut))] for t, r in zip(texts, ready)]
 
 
 def encoder(path: str) -> Encoder:
@@ -54,7 +120,7 @@ def encoder(path: str) -> Encoder:
     return _LOADED[path]
 
 
-def pieces(texts: list[str | None], most_chars: int = 4_000_000):
+def pieces(texts: list[str | None], most_chars: int = 2_000_000):
     """Slices of ``texts`` of bounded characters, so that one batch of long texts is not held at once."""
     start = size = 0
     for k, t in enumerate(texts):
