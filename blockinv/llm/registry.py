@@ -12,6 +12,7 @@ OPERATORS = (
     ("tokenfile", "op4_token_file"),
     ("wrapper", "op5_wrapper_induction"),
     ("mixing", "op6_ipf_mixing"),
+    ("passages", "op7_compact_windows"),
     ("packing", "op8_nnls_packing"),
     ("anisotropic", "op9_anisotropic_ann"),
     ("suffix", "op10_suffix_dedup"),
