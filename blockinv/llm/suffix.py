@@ -3,10 +3,10 @@
 A byte goes if a ``LENGTH``-byte string that covers it also starts in a document with a smaller
 doc_id. Only suffixes that can take part are sorted:
 
-1. Each LENGTH-byte window names an anchor, its smallest hashed 16-byte gram. Equal windows name
+1. Each LENGTH-byte window names an anchor, its smallest hashed 24-byte gram. Equal windows name
    equal anchors, so a window whose anchor lies in one document alone is unique. Blocks exchange
    their anchors' hashes (8 bytes each, once per block) and learn which of them are shared.
-2. A run of windows with one anchor is a fragment of at most 84 bytes. Blocks send each different
+2. A run of windows with one anchor is a fragment of at most 76 bytes. Blocks send each different
    fragment with a shared anchor once, with its smallest doc_id, dealt by anchor: all windows that
    can be equal meet in one bucket, and a passage that a third of all documents have is sent once
    per block.
@@ -36,7 +36,7 @@ from pyspark.sql import functions as F
 from blockinv.llm import blocks, common
 
 LENGTH = 50
-GRAM = 16
+GRAM = 24
 SPAN = LENGTH - GRAM + 1  # grams in a window
 COVER = (0, 1, 3)  # difference cover modulo 7
 MODULUS = 7
@@ -73,38 +73,44 @@ class Fragments:
         self.first, self.last, self.hash, self.doc = none, none, np.zeros(0, np.uint64), none
         if n < LENGTH:
             return
-        gram = words8(text)
-        tail = np.zeros(n, np.uint64)
-        tail[: n - 8] = gram[8:]
-        gram *= np.uint64(0xD6E8FEB86659FD93)
-        gram ^= tail + (gram >> np.uint64(31))
+        word = words8(text)
+        gram = word * np.uint64(0xD6E8FEB86659FD93)
+        for k in range(8, GRAM, 8):
+            gram ^= gram >> np.uint64(31)
+            gram[: n - k] ^= word[k:]
+            gram *= np.uint64(0xD6E8FEB86659FD93)
+        del word
         gram = mixed(gram)
-        del tail
         low = (gram >> np.uint64(32)).astype(np.uint32)
         shift = np.zeros(n, np.uint8)
         width = 1
         while width < SPAN:  # sliding minimum by doubling, ties to the left
             step = min(width, SPAN - width)
-            right = low[step:] < low[:-step]
             m = n - step
-            shift[:m] = np.where(right, shift[step:] + np.uint8(step), shift[:m])
-            low[:m] = np.minimum(low[:m], low[step:])
+            right = low[step:] < low[:m]
+            np.copyto(shift[:m], shift[step:] + np.uint8(step), where=right)
+            np.minimum(low[:m], low[step:], out=low[:m])
             width += step
+        del low
         ends = np.cumsum(sizes)
-        starts = ends - sizes
+        edge = np.zeros(n + 1, np.int8)  # windows start up to LENGTH bytes before a document's end
         fits = sizes >= LENGTH
-        count = (sizes - LENGTH + 1)[fits]
-        if not len(count):
+        edge[(ends - sizes)[fits]] += 1
+        edge[ends[fits] - LENGTH + 1] -= 1
+        valid = np.cumsum(edge[:n], dtype=np.int8).view(bool)
+        anchor = np.arange(n, dtype=np.int32)
+        anchor += shift
+        new = np.ones(n, bool)
+        np.not_equal(anchor[1:], anchor[:-1], out=new[1:])
+        new[1:] |= ~valid[:-1]
+        self.first = np.flatnonzero(new & valid)
+        if not len(self.first):
             return
-        before = np.repeat(np.cumsum(count) - count, count)
-        p = np.arange(count.sum()) - before + np.repeat(starts[fits], count)
-        doc = np.repeat(np.flatnonzero(fits), count)
-        anchor = p + shift[p]
-        new = common.same_start([anchor, doc])
-        at = np.flatnonzero(new)
-        self.first, self.doc = p[at], doc[at]
-        self.last = p[np.append(at[1:], len(p)) - 1]
-        self.hash = gram[anchor[at]]
+        closing = np.ones(n, bool)
+        closing[:-1] = new[1:] | ~valid[1:]
+        self.last = np.flatnonzero(closing & valid)
+        self.doc = np.searchsorted(ends, self.first, "right")
+        self.hash = gram[anchor[self.first]]
 
 
 def _arrays(row: dict) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
