@@ -28,11 +28,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from blockinv.llm import common
+from blockinv.llm import common, tokens
 
-SAMPLE = 20_000
+SAMPLE = 30_000
 KEPT = 6_000
-SPACE = 1 << 22
+SPACE = 1 << 20
 FOLDS = 5
 #: fixed values: what a sign may stand for in disguised spelling
 IMITATED = {
@@ -42,9 +42,9 @@ IMITATED = {
 DROPPED = ".-_*~^'`, ​­"
 LETTERS = "abcdefghijklmnopqrstuvwxyz"
 N = 31  # 0 word end, 1..26 letters, 27..30 other letters by code point
-WORD = re.compile(r"\S+")
 EDGE = "\"“”„«»()[]{}<>.,;:!?…|"
 SINGLE = re.compile(r"(?<!\S)(?:[^\W\d_][ ]){3,}[^\W\d_](?!\S)")
+SPACED = re.compile(r"\w \w \w \w(?!\S)")
 TRIPLE = re.compile(r"([^\W\d_])\1\1")
 MIXED = re.compile(r"[^\W\d_][0-9@$!|+(€£ø.\-_*~^'`​­]+[^\W\d_]|^[0-9@$|+(€£][^\W\d_]{2,}|[^\W\d_]{2,}[0-9@$|+€£]$")
 
@@ -72,13 +72,10 @@ def trigram_counts(docs: DataFrame) -> np.ndarray:
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(N**3, np.int64)
         for batch in batches:
-            for t in batch.column(0).to_pylist():
-                c = letter_codes((t or "").lower())
-                if len(c):
-                    c = np.concatenate([[0, 0], c, [0]])
-                    total += np.bincount((c[:-2] * N + c[1:-1]) * N + c[2:], minlength=N**3) if len(c) > N**2 else 0
-                    if len(c) <= N**2:
-                        np.add.at(total, (c[:-2] * N + c[1:-1]) * N + c[2:], 1)
+            texts = [t or "" for t in batch.column(0).to_pylist()]
+            for a, b in tokens.pieces(texts):
+                c = letter_codes(" ".join(["", "", *texts[a:b], ""]).lower())
+                total += np.bincount((c[:-2] * N + c[1:-1]) * N + c[2:], minlength=N**3)
         at = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], ["gram", "n"])
 
@@ -148,22 +145,26 @@ class Decoder:
         self.known[token] = word
         return word
 
+    def reading(self, chunk: str) -> list[str]:
+        """Words that one lower-case chunk between white space is read as."""
+        plain = chunk.strip(EDGE)
+        if plain.isalpha():
+            return [self.decode(plain) if TRIPLE.search(plain) else plain]
+        if len(chunk) <= 64 and MIXED.search(chunk):
+            return [self.decode(chunk.strip(EDGE.replace("!", "").replace("|", "").replace("(", ""))), *([plain] if plain else [])]
+        return [plain] if plain else []
+
+    def chunks(self, text: str) -> set[str]:
+        """Different lower-case chunks of a text; runs of single letters are decoded to one."""
+        text = text.lower()
+        if SPACED.search(text):
+            text = SINGLE.sub(lambda m: self.decode(m[0]), text)
+        return set(text.split())
+
     def restore(self, text: str) -> list[str]:
         """Words of the restored text, in order, lower case."""
-        text = text.lower()
-        text = SINGLE.sub(lambda m: self.decode(m[0]), text)
-        words = []
-        for w in text.split():
-            plain = w.strip(EDGE)
-            if plain.isalpha():
-                words.append(self.decode(plain) if TRIPLE.search(plain) else plain)
-            elif MIXED.search(w) and len(w) <= 64:
-                words.append(self.decode(w.strip(EDGE.replace("!", "").replace("|", "").replace("(", ""))))
-                if plain:
-                    words.append(plain)
-            elif plain:
-                words.append(plain)
-        return words
+        text = SINGLE.sub(lambda m: self.decode(m[0]), text.lower())
+        return [w for chunk in text.split() for w in self.reading(chunk)]
 
 
 def hashed(word: str) -> list[int]:
@@ -179,53 +180,57 @@ def hashed(word: str) -> list[int]:
 
 
 class Features:
-    def __init__(self, model: np.ndarray):
+    """Feature numbers of texts; with ``pick`` (sorted) only those, as positions in it."""
+
+    def __init__(self, model: np.ndarray, pick: np.ndarray | None = None):
         self.decoder = Decoder(model)
-        self.known: dict[str, list[int]] = {}
+        self.place = None if pick is None else {int(f): k for k, f in enumerate(pick)}
+        self.known: dict[str, tuple[int, ...]] = {}
+
+    def of_chunk(self, chunk: str) -> tuple[int, ...]:
+        out = {f for w in self.decoder.reading(chunk) for f in hashed(w)}
+        if self.place is not None:
+            out = {self.place[f] for f in out if f in self.place}
+        return tuple(out)
 
     def of(self, text: str | None) -> np.ndarray:
-        """Sorted distinct feature numbers of one text."""
+        """Different feature numbers of one text; each chunk's are found once and remembered."""
         known, out = self.known, set()
-        if len(known) > 200_000:
+        if len(known) > 300_000:
             known.clear()
-        for w in set(self.decoder.restore(text or "")):
-            f = known.get(w)
+        for chunk in self.decoder.chunks(text or ""):
+            f = known.get(chunk)
             if f is None:
-                f = known[w] = hashed(w)
-            out.update(f)
-        return np.sort(np.fromiter(out, np.int64, len(out)))
+                f = known[chunk] = self.of_chunk(chunk)
+            if f:
+                out.update(f)
+        return np.fromiter(out, np.int64, len(out))
 
 
-def train(rows: list[np.ndarray], labels: np.ndarray, kept: int = KEPT) -> tuple[np.ndarray, np.ndarray, float]:
-    """(features, weights, bias) of a logistic regression over the most telling features."""
-    n, ones = len(labels), labels.sum()
-    if not n or not ones or ones == n:
-        return np.zeros(0, np.int64), np.zeros(0), -1e9
-    flat = np.concatenate(rows)
-    of = np.repeat(np.arange(n), [len(r) for r in rows])
-    seen = np.bincount(flat, minlength=SPACE)
-    hit = np.bincount(flat, weights=labels[of], minlength=SPACE)
-    # signed log-likelihood gain of knowing the feature
-    p = (hit + 0.5) / (seen + 1.0)
-    q = ones / n
+def telling(seen: np.ndarray, hit: np.ndarray, n: int, ones: float, kept: int = KEPT) -> np.ndarray:
+    """Sorted numbers of the features whose knowledge raises the label's likelihood most."""
+    p, q = (hit + 0.5) / (seen + 1.0), ones / n
     gain = hit * np.log(p / q) + (seen - hit) * np.log((1 - p) / (1 - q))
     gain[seen < 2] = 0
-    pick = np.sort(np.argsort(-gain)[:kept])
-    pick = pick[gain[pick] > 0]
-    at = np.searchsorted(pick, flat)
-    ok = (at < len(pick)) & (pick[np.minimum(at, len(pick) - 1)] == flat) if len(pick) else np.zeros(len(flat), bool)
-    col, row = at[ok], of[ok]
-    w, bias = np.zeros(len(pick)), math.log(q / (1 - q))
-    scale = 1 / np.sqrt(np.bincount(col, minlength=len(pick)) + 1)
-    speed, momentum, bias_speed = 0.9, np.zeros(len(pick)), 0.0
+    pick = np.argsort(-gain)[:kept]
+    return np.sort(pick[gain[pick] > 0])
+
+
+def regression(col: np.ndarray, row: np.ndarray, labels: np.ndarray, width: int) -> tuple[np.ndarray, float]:
+    """(weights, bias) of a logistic regression on binary features: document row[k] has feature col[k]."""
+    n = len(labels)
+    q = labels.mean()
+    w, bias = np.zeros(width), math.log(q / (1 - q))
+    scale = 1 / np.sqrt(np.bincount(col, minlength=width) + 1)
+    speed, momentum, bias_speed = 0.9, np.zeros(width), 0.0
     for _ in range(300):
         z = np.bincount(row, weights=w[col], minlength=n) + bias
         err = 1 / (1 + np.exp(-np.clip(z, -30, 30))) - labels
-        slope = np.bincount(col, weights=err[row], minlength=len(pick)) * scale + 0.02 * w
+        slope = np.bincount(col, weights=err[row], minlength=width) * scale + 0.02 * w
         momentum = speed * momentum - 0.05 * slope * scale * 4
         bias_speed = speed * bias_speed - 0.3 * err.mean()
         w, bias = w + momentum, bias + bias_speed
-    return pick, w, bias
+    return w, bias
 
 
 def held_out(column: str = "doc_id"):
@@ -238,7 +243,8 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> tuple[np.nd
     model = language_model(trigram_counts(docs))
     known = labels.where("toxic in (0, 1) and doc_id is not null").where(~held_out()).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     known = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
-    texts = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).join(known, "doc_id")
+    # the sample is bounded, so it may be broadcast
+    texts = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).join(F.broadcast(known), "doc_id")
 
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = Features(model)
@@ -246,9 +252,37 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> tuple[np.nd
             packed = [own.of(t).astype("<u4").tobytes() for t in batch.column("text").to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("toxic").cast(pa.int32()), pa.array(packed, pa.binary())], ["toxic", "f"])
 
-    got = texts.select("text", "toxic").mapInArrow(features, "toxic int, f binary").toArrow()
-    rows = [np.frombuffer(x.as_py(), "<u4").astype(np.int64) for x in got.column("f")]
-    return model, train(rows, got.column("toxic").to_numpy().astype(float))
+    made = common.stash(docs.sparkSession, texts.select("text", "toxic").mapInArrow(features, "toxic int, f binary"), "features")
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen, hit = np.zeros(SPACE, np.int64), np.zeros(SPACE, np.int64)
+        for batch in batches:
+            for toxic, f in zip(batch.column("toxic").to_pylist(), batch.column("f").to_pylist()):
+                f = np.frombuffer(f, "<u4")
+                seen[f] += 1
+                hit[f] += toxic
+        at = np.flatnonzero(seen)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(seen[at]), pa.array(hit[at])], ["f", "seen", "hit"])
+
+    n, ones = made.agg(F.count("*"), F.sum("toxic")).first()
+    if not n or not ones or ones == n:
+        return model, (np.zeros(0, np.int64), np.zeros(0), -1e9)
+    counts = made.mapInArrow(count, "f long, seen long, hit long").groupBy("f").agg(F.sum("seen"), F.sum("hit")).where(F.col("sum(seen)") > 1).toArrow()
+    f, s, h = (c.to_numpy() for c in counts.columns)
+    seen, hit = np.zeros(SPACE), np.zeros(SPACE)
+    seen[f], hit[f] = s, h
+    pick = telling(seen, hit, n, ones)
+
+    def narrow(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            own = [np.flatnonzero(np.isin(pick, np.frombuffer(x, "<u4"))).astype("<u4").tobytes() for x in batch.column("f").to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column("toxic"), pa.array(own, pa.binary())], ["toxic", "f"])
+
+    got = made.mapInArrow(narrow, "toxic int, f binary").toArrow()
+    rows = [np.frombuffer(x.as_py(), "<u4") for x in got.column("f")]
+    col = np.concatenate(rows).astype(np.int64)
+    row = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
+    return model, (pick, *regression(col, row, got.column("toxic").to_numpy().astype(float), len(pick)))
 
 
 def with_score(docs: DataFrame, fitted: tuple[np.ndarray, tuple]) -> DataFrame:
@@ -260,13 +294,11 @@ def with_score(docs: DataFrame, fitted: tuple[np.ndarray, tuple]) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model, pick, weight, bias = shared.value
-        own = Features(model)
+        own = Features(model, pick)
         for batch in batches:
             scores = np.empty(batch.num_rows)
             for k, t in enumerate(batch.column("text").to_pylist()):
-                f = own.of(t)
-                at = np.minimum(np.searchsorted(pick, f), max(len(pick) - 1, 0))
-                z = bias + (weight[at[pick[at] == f]].sum() if len(pick) else 0.0)
+                z = bias + weight[own.of(t)].sum()
                 scores[k] = 1 / (1 + math.exp(-max(-700.0, min(700.0, z))))
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(scores)], [*fields, "tox_score"])
 
