@@ -115,8 +115,12 @@ def grouped(batches: Iterator[pa.RecordBatch], key: str = "bucket") -> Iterator[
         yield pa.Table.from_batches(held)
 
 
+HOT = 64
+
+
 def shared(spark: SparkSession, hashes: DataFrame) -> DataFrame:
-    """From (bucket, block, hashes, several) rows: (block, shared) with the hashes that occur in another block or are flagged.
+    """From (bucket, block, hashes, several) rows: (block, parts, hot) with the hashes that occur in
+    another block or are flagged; ``hot`` has those that ``HOT`` or more blocks have.
 
     ``several`` holds a byte per hash: 1 if the block has it in more than one document.
     """
@@ -130,15 +134,16 @@ def shared(spark: SparkSession, hashes: DataFrame) -> DataFrame:
             first = common_start(every[order])
             size = np.diff(np.append(np.flatnonzero(first), len(order)))
             many = np.repeat((size > 1) | (np.add.reduceat(flag[order].astype(np.int64), np.flatnonzero(first)) > 0), size)
-            hit = np.zeros(len(every), bool)
+            hit, hot = np.zeros(len(every), bool), np.zeros(len(every), bool)
             hit[order] = many
+            hot[order] = np.repeat(size >= HOT, size)
             edges = np.cumsum([0, *map(len, own)])
-            rows = [(b, h[hit[s:e]].tobytes()) for b, h, s, e in zip(table.column("block").to_pylist(), own, edges, edges[1:]) if hit[s:e].any()]
-            yield rows_of(rows, ["block", "part"], [pa.int64(), pa.binary()])
+            rows = [(b, h[hit[s:e]].tobytes(), h[hot[s:e]].tobytes()) for b, h, s, e in zip(table.column("block").to_pylist(), own, edges, edges[1:]) if hit[s:e].any()]
+            yield rows_of(rows, ["block", "part", "hot"], [pa.int64(), pa.binary(), pa.binary()])
 
     dealt = hashes.repartition("bucket").sortWithinPartitions("bucket")
-    found = dealt.mapInArrow(run, "block long, part binary")
-    return found.groupBy("block").agg(F.collect_list("part").alias("parts"))
+    found = dealt.mapInArrow(run, "block long, part binary, hot binary")
+    return found.groupBy("block").agg(F.collect_list("part").alias("parts"), F.collect_list("hot").alias("hot"))
 
 
 def common_start(values: np.ndarray) -> np.ndarray:
