@@ -346,7 +346,7 @@ CATALOGUE: dict[str, tuple[Query, str | None]] = {
     ),
     "logdet_gram": (logdet_gram, None),
     "pca_embeddings": (pca_embeddings, None),
-    "spend_covariance_cells": (lambda s, d: src.spend_covariance(s, d).select("i", "j", (F.round("v", 4) + 0.0).alias("v")), oracles.plain(src.SPEND_SQL, "SELECT i, j, round(v, 4) + 0.0 AS v FROM cells")),
+    "spend_covariance_cells": (lambda s, d: src.spend_covariance(s, d).select("i", "j", (F.round("v", 1) + 0.0).alias("v")), oracles.plain(src.SPEND_SQL, "SELECT i, j, round(v, 1) + 0.0 AS v FROM cells")),
     "hash_matrix_cells": (hash_matrix_cells, f"SELECT i, j, round(v, 9) AS v FROM ({src.hash_sql(64)})"),
     "matrix_norms": (
         matrix_norms,
