@@ -19,6 +19,7 @@ from blockinv.functions import kernels
 from blockinv.operators import multiply, tiles
 from blockinv.operators.tiles import NAMES, TILE, TileMatrix
 from blockinv.plans import planner
+from blockinv.plans.measures import Ledger
 from blockinv.plans.store import Store
 
 FACTOR = "role string, " + TILE
@@ -147,11 +148,6 @@ def solve_by_inverse(factors: Factors, rest: TileMatrix, lo: int, mid: int, hi:
     low_inv, up_inv = triangular.invert_pair(sub, method="recursive", rows=(lo, mid))
     a2 = rest.with_df(rest.df.where((F.col("bi") < mid) & (F.col("bj") >= mid)))
     a3 = rest.with_df(rest.df.where((F.col("bi") >= mid) & (F.col("bj") < mid)))
-    size = min(mid * rest.tile, factors.n)
-    order = factors.permutation()[:size]
-    place = np.empty(factors.n, int)
-    place[:] = np.arange(factors.n)
-    place[order] = np.arange(size)
     moved = permute_leaf_rows(a2, sub.perms)
     u2 = multiply.block_wrap(low_inv, moved, layout=upper, **options)
     l2 = multiply.block_wrap(a3, up_inv, **options)
@@ -160,7 +156,7 @@ def solve_by_inverse(factors: Factors, rest: TileMatrix, lo: int, mid: int, hi:
 
 def permute_leaf_rows(m: TileMatrix, perms: dict[int, np.ndarray]) -> TileMatrix:
     """P A for the rows of the given leaves; each group is the part of one leaf in one tile column."""
-    tile, n = m.tile, m.n_rows
+    tile = m.tile
     firsts = sorted(perms)
     ends = {lo: lo + -(-len(p) // tile) for lo, p in perms.items()}
     leaf_of = F.lit(-1)
@@ -197,8 +193,9 @@ def schur(rest: TileMatrix, factors: DataFrame, lo: int, mid: int, hi: int, mult
 
 
 # --- the whole factorisation -------------------------------------------------------------------
-def block_lu(a: TileMatrix, nb: int, *, pivot: bool = True, upper: str = "T", mult: str = "wrap", solve: str = "substitution", grid: tuple[int, int] | None = None, store: Store | None = None, tol: float = 0.0, where: str = "executor") -> Factors:
-    """P A = L U. The steps follow the planned order; each ends in durable files (or memory)."""
+def block_lu(a: TileMatrix, nb: int, *, pivot: bool = True, upper: str = "T", mult: str = "wrap", solve: str = "substitution", grid: tuple[int, int] | None = None, store: Store | None = None, tol: float = 0.0, where: str = "executor", ledger: Ledger | None = None) -> Factors:
+    """P A = L U. The steps follow the planned order; each ends in durable files (or memory).
+    A ``ledger`` counts the elements that every step writes and that its products read."""
     n, tile = a.n_rows, a.tile
     store = store or Store(a.spark)
     tree = planner.build(n, nb, tile)
@@ -215,7 +212,10 @@ def block_lu(a: TileMatrix, nb: int, *, pivot: bool = True, upper: str = "T", mu
                 out.pivots[node.lo] = float(got[0])
         if out.pivots[node.lo] <= tol:
             raise kernels.SingularBlockError(f"{node.lo}-{node.hi}", out.pivots[node.lo])
-        out.df = store.add_factors(f"lu/{node.lo}-{node.hi}/leaf", done.where(F.col("role").isin("L", "U")))
+        own = done.where(F.col("role").isin("L", "U"))
+        if ledger:
+            ledger.count(f"{node.lo}-{node.hi}", "factors written", own)
+        out.df = store.add_factors(f"lu/{node.lo}-{node.hi}/leaf", own)
 
     def go(node: planner.Tree, block: TileMatrix) -> None:
         if node.left is None:
@@ -231,6 +231,9 @@ def block_lu(a: TileMatrix, nb: int, *, pivot: bool = True, upper: str = "T", mu
         pair = store.put(f"{name}/solve", pair)
         out.df = store.add_factors(f"{name}/solve", pair)
         rest = store.put(f"{name}/rest", schur(block, pair, lo, mid, hi, mult, grid).df)
+        if ledger:
+            ledger.count(f"{lo}-{hi}", "factors written", pair)
+            ledger.count(f"{lo}-{hi}", "rest written", rest)
         go(node.right, block.with_df(rest))
 
     go(tree, a)

@@ -195,6 +195,30 @@ def ablation_files(spark: SparkSession, sf: str) -> DataFrame:
     return spark.createDataFrame([("combined_has_fewer_files", files["combined"] < files["separate"])], "claim string, holds boolean")
 
 
+def ledger_lu(spark: SparkSession, sf: str) -> DataFrame:
+    """Elements that an LU of four leaves writes, in units of n^2, counted from its files."""
+    from blockinv.plans.measures import Ledger
+
+    a, ledger = tiles.from_cells(src.hash_matrix(spark, 64), 64, 16), Ledger()
+    lu.block_lu(a, 16, ledger=ledger)
+    return ledger.totals(spark, 64)
+
+
+def balance_dealing(spark: SparkSession, sf: str) -> DataFrame:
+    """Largest over mean work of inverting a triangle, by dealing."""
+    from blockinv.plans import measures
+
+    work = planner.balance_table(spark)
+    return spark.createDataFrame([(d, round(measures.balance(work.where(F.col("deal") == d)), 6)) for d in ("cyclic", "contiguous")], "deal string, max_over_mean double")
+
+
+def efficiency_published(spark: SparkSession, sf: str) -> DataFrame:
+    """From 64 medium cores (15 h) to 256 large ones (5 h): ideal time and efficiency."""
+    from blockinv.plans import measures
+
+    return spark.createDataFrame([(measures.ideal(15.0 * 64, 256), measures.efficiency(15.0, 64, 5.0, 256))], "ideal_hours double, efficiency double")
+
+
 # --- applications ------------------------------------------------------------------------------
 def _inverse_of(cells: Callable[[SparkSession, str], DataFrame], n: int, nb: int, digits: int = 6) -> Query:
     return lambda spark, sf: apps.rounded(apps.invert_cells(cells(spark, sf), n, nb), digits)
@@ -330,6 +354,12 @@ CATALOGUE: dict[str, tuple[Query, str | None]] = {
     "polish_random": (polish_random, _ok_sql("polish", "64")),
     "fault_resume": (fault_resume, "SELECT 'resume' AS workload, CAST(0 AS INTEGER) AS steps_run_again, true AS ok"),
     "ablation_files": (ablation_files, "SELECT 'combined_has_fewer_files' AS claim, true AS holds"),
+    "ledger_lu": (ledger_lu, "SELECT 'factors written' AS kind, (4 * 5 * 16 * 16 / 4096.0)::DOUBLE AS n2 UNION ALL SELECT 'rest written', ((2 * 2 + 1 + 1) * 16 * 16 / 4096.0)::DOUBLE"),
+    "balance_dealing": (
+        balance_dealing,
+        "WITH c AS (SELECT range AS j, pow(64 - range, 2) / 2 AS work FROM range(64)), w AS (SELECT 'cyclic' AS deal, j % 4 AS k, sum(work) AS work FROM c GROUP BY ALL UNION ALL SELECT 'contiguous', j * 4 // 64, sum(work) FROM c GROUP BY ALL) SELECT deal, round(max(work) / avg(work), 6) AS max_over_mean FROM w GROUP BY deal",
+    ),
+    "efficiency_published": (efficiency_published, "SELECT (15.0 * 64 / 256)::DOUBLE AS ideal_hours, (15.0 * 64 / 256 / 5.0)::DOUBLE AS efficiency"),
     "inv_gram_embeddings": (_inverse_of(src.gram, 64, 32), oracles.inverse(src.GRAM_SQL)),
     "precision_embeddings": (_inverse_of(src.covariance, 64, 32, 4), oracles.inverse(src.COVARIANCE_SQL, 4)),
     "markov_fundamental": (_inverse_of(src.markov_matrix, 5, 3), MARKOV_INVERSE),
