@@ -22,12 +22,14 @@ SIZE = 4 << 20
 
 
 def pack(spark: SparkSession, docs: DataFrame, size: int = SIZE) -> DataFrame:
-    """Block table (block, ids, sizes, text, rest): ids int64 and sizes int64 as bytes, rest an Arrow stream of the other columns.
+    """Block table (block, ids, sizes, text, rest): ids int64 and sizes int64 as bytes, rest an Arrow stream
+    of the other columns in order.
 
     A null doc_id is written as the largest long, so that it never counts as smaller.
     """
-    others = [c for c in docs.columns if c != "text"]
-    rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit((1 << 63) - 1)).alias("_id"), F.col("text").cast("string").alias("_text"), *others)
+    columns = [c for c in docs.columns if c != "text"]
+    others = [f"c{k}" for k in range(len(columns))]  # names of the table never meet ours
+    rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit((1 << 63) - 1)).alias("_id"), F.col("text").cast("string").alias("_text"), *(F.col(c).alias(o) for c, o in zip(columns, others)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         number = TaskContext.get().partitionId() << 32
@@ -82,15 +84,26 @@ def with_blocks(table: DataFrame, other: DataFrame) -> DataFrame:
     return table.join(other.hint("shuffle_hash"), "block", "left")
 
 
+def narrow(hashes: np.ndarray) -> bytes:
+    """The low 48 bits of each hash, byte by byte of all hashes (equal ones only look shared, which verification settles)."""
+    return hashes.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6].T.tobytes()
+
+
+def widened(data: bytes) -> np.ndarray:
+    out = np.zeros((len(data) // 6, 8), np.uint8)
+    out[:, :6] = np.frombuffer(data, np.uint8).reshape(6, -1).T
+    return out.reshape(-1).view("<u8")
+
+
 def by_bucket(block: int, hashes: np.ndarray, buckets: int, *more: np.ndarray) -> Iterator[tuple]:
-    """(bucket, block, bytes of hashes, bytes of more...) rows of one block, dealt by value."""
+    """(bucket, block, 6 bytes a hash, bytes of more...) rows of one block, dealt by value."""
     bucket = (hashes >> np.uint64(33)) % np.uint64(buckets)
     order = np.argsort(bucket, kind="stable")
     edges = np.searchsorted(bucket[order], np.arange(buckets + 1, dtype=np.uint64))
     for b in range(buckets):
         at = order[edges[b] : edges[b + 1]]
         if len(at):
-            yield (b, block, hashes[at].tobytes(), *(m[at].tobytes() for m in more))
+            yield (b, block, narrow(hashes[at]), *(m[at].tobytes() for m in more))
 
 
 def rows_of(rows: list[tuple], names: list[str], kinds: list[pa.DataType]) -> pa.RecordBatch:
@@ -127,7 +140,7 @@ def shared(spark: SparkSession, hashes: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for table in grouped(batches):
-            own = [np.frombuffer(x, "<u8") for x in table.column("hashes").to_pylist()]
+            own = [widened(x) for x in table.column("hashes").to_pylist()]
             flag = np.concatenate([np.frombuffer(x, np.uint8) for x in table.column("several").to_pylist()])
             every = np.concatenate(own)
             order = np.argsort(every, kind="stable")
@@ -138,7 +151,7 @@ def shared(spark: SparkSession, hashes: DataFrame) -> DataFrame:
             hit[order] = many
             hot[order] = np.repeat(size >= HOT, size)
             edges = np.cumsum([0, *map(len, own)])
-            rows = [(b, h[hit[s:e]].tobytes(), h[hot[s:e]].tobytes()) for b, h, s, e in zip(table.column("block").to_pylist(), own, edges, edges[1:]) if hit[s:e].any()]
+            rows = [(b, narrow(h[hit[s:e]]), narrow(h[hot[s:e]])) for b, h, s, e in zip(table.column("block").to_pylist(), own, edges, edges[1:]) if hit[s:e].any()]
             yield rows_of(rows, ["block", "part", "hot"], [pa.int64(), pa.binary(), pa.binary()])
 
     dealt = hashes.repartition("bucket").sortWithinPartitions("bucket")
@@ -154,11 +167,12 @@ def common_start(values: np.ndarray) -> np.ndarray:
 
 def joined_parts(parts: list[bytes] | None) -> np.ndarray:
     """Sorted hashes from the parts that ``shared`` sent to a block."""
-    return np.sort(np.frombuffer(b"".join(parts or []), "<u8"))
+    return np.sort(np.concatenate([np.zeros(0, np.uint64), *map(widened, parts or [])]))
 
 
 def member(values: np.ndarray, pool: np.ndarray) -> np.ndarray:
-    """True where a value is in the sorted ``pool``."""
+    """True where the low 48 bits of a value are in the sorted ``pool``."""
     if not len(pool):
         return np.zeros(len(values), bool)
+    values = values & np.uint64((1 << 48) - 1)
     return pool[np.minimum(np.searchsorted(pool, values), len(pool) - 1)] == values

@@ -30,6 +30,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -40,7 +41,7 @@ GRAM = 24
 SPAN = LENGTH - GRAM + 1  # grams in a window
 COVER = (0, 1, 3)  # difference cover modulo 7
 MODULUS = 7
-PORTION = 8 << 20  # bytes of fragments sorted at once
+PORTION = 2 << 20  # bytes of fragments sorted at once: about 30 bytes of working memory for each
 TOP = np.int64((1 << 63) - 1)
 
 
@@ -64,6 +65,17 @@ def mixed(x: np.ndarray) -> np.ndarray:
     return x
 
 
+def grams(text: np.ndarray) -> np.ndarray:
+    """Hash of the GRAM bytes from each position; the last GRAM - 1 positions are not meaningful."""
+    word = words8(text)
+    gram = word * np.uint64(0xD6E8FEB86659FD93)
+    for k in range(8, GRAM, 8):
+        gram ^= gram >> np.uint64(31)
+        gram[: len(text) - k] ^= word[k:]
+        gram *= np.uint64(0xD6E8FEB86659FD93)
+    return mixed(gram)
+
+
 class Fragments:
     """Windows of a block's documents, gathered into runs with one anchor."""
 
@@ -73,14 +85,7 @@ class Fragments:
         self.first, self.last, self.hash, self.doc = none, none, np.zeros(0, np.uint64), none
         if n < LENGTH:
             return
-        word = words8(text)
-        gram = word * np.uint64(0xD6E8FEB86659FD93)
-        for k in range(8, GRAM, 8):
-            gram ^= gram >> np.uint64(31)
-            gram[: n - k] ^= word[k:]
-            gram *= np.uint64(0xD6E8FEB86659FD93)
-        del word
-        gram = mixed(gram)
+        gram = grams(text)
         low = (gram >> np.uint64(32)).astype(np.uint32)
         shift = np.zeros(n, np.uint8)
         width = 1
@@ -153,7 +158,19 @@ class Request:
         self.edges = np.searchsorted(self.bucket[self.order], np.arange(buckets + 1))
 
 
-REQUEST = "bucket int, block long, hashes binary, low binary, sizes binary, body binary"
+REQUEST = "bucket int, block long, n int, packed binary"
+
+
+def packed(low: np.ndarray, body: list[bytes]) -> bytes:
+    """Owners (byte by byte of all), sizes and bytes of fragments, compressed."""
+    plain = low.astype("<i8").view(np.uint8).reshape(-1, 8).T.tobytes() + bytes(map(len, body)) + b"".join(body)
+    return zstandard.ZstdCompressor(level=1).compress(plain)
+
+
+def unpacked(n: int, data: bytes) -> tuple[np.ndarray, np.ndarray, bytes]:
+    plain = zstandard.ZstdDecompressor().decompress(data)
+    low = np.ascontiguousarray(np.frombuffer(plain, np.uint8, 8 * n).reshape(8, n).T).view("<i8")[:, 0]
+    return low, np.frombuffer(plain, np.uint8, n, 8 * n).astype(np.int64), plain[9 * n :]
 
 
 def _request_rows(buckets: int):
@@ -170,8 +187,8 @@ def _request_rows(buckets: int):
                     at = r.order[r.edges[b] : r.edges[b + 1]]
                     if len(at):
                         body = [r.body[i] for i in at.tolist()]
-                        rows.append((b, row["block"], r.hash[at].tobytes(), r.low[at].tobytes(), np.array([len(x) for x in body], np.uint8).tobytes(), b"".join(body)))
-                yield blocks.rows_of(rows, ["bucket", "block", "hashes", "low", "sizes", "body"], [pa.int32(), pa.int64(), *[pa.binary()] * 4])
+                        rows.append((b, row["block"], len(at), packed(r.low[at], body)))
+                yield blocks.rows_of(rows, ["bucket", "block", "n", "packed"], [pa.int32(), pa.int64(), pa.int32(), pa.binary()])
 
     return run
 
@@ -201,7 +218,7 @@ def cover_ranks(word: np.ndarray, start: int, n: int) -> np.ndarray:
 
     r7, m = dense(word[at] >> np.uint64(8))
     r14, m = dense(r7 * (m + 1) + later(r7, 7))
-    r28, k = dense(r14 * (m + 1) + later(r14, 14))
+    r28, _ = dense(r14 * (m + 1) + later(r14, 14))
     r42, _ = dense(r28 * (m + 1) + later(r14, 28))
     out = np.full(n + 64, -1, np.int64)
     out[at] = r42
@@ -236,7 +253,19 @@ def window_owners(text: np.ndarray, start: np.ndarray, low: np.ndarray) -> np.nd
     return out
 
 
-def answer(hashes: np.ndarray, low: np.ndarray, sizes: np.ndarray, body: bytes) -> tuple[np.ndarray, np.ndarray]:
+def anchors(text: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Anchor hash of each fragment: the least gram in it, as every gram lies in a window with that anchor."""
+    if not len(starts):
+        return np.zeros(0, np.uint32)
+    least = np.append((grams(text) >> np.uint64(32)).astype(np.uint32), np.uint32(0xFFFFFFFF))
+    order = np.argsort(starts)  # ascending, so that what reduceat does between fragments is short
+    edges = np.stack([starts[order], starts[order] + sizes[order] - GRAM + 1], axis=1).reshape(-1)
+    out = np.empty(len(starts), np.uint32)
+    out[order] = np.minimum.reduceat(least, edges)[::2]
+    return out
+
+
+def answer(low: np.ndarray, sizes: np.ndarray, body: bytes) -> tuple[np.ndarray, np.ndarray]:
     """(smallest owner of the whole fragment, mask of its windows with a still smaller owner) per fragment."""
     ends = np.cumsum(sizes)
     starts = ends - sizes
@@ -249,12 +278,13 @@ def answer(hashes: np.ndarray, low: np.ndarray, sizes: np.ndarray, body: bytes)
     rep[of] = np.arange(len(of))
     mask = np.zeros(n, np.uint64)
     # only anchors with more than one different fragment have anything left to compare
-    order = np.argsort(hashes[rep], kind="stable")
-    first = blocks.common_start(hashes[rep][order]) if n else np.zeros(0, bool)
+    flat = np.frombuffer(body, np.uint8)
+    hashes = anchors(flat, starts[rep], sizes[rep])
+    order = np.argsort(hashes, kind="stable")
+    first = blocks.common_start(hashes[order]) if n else np.zeros(0, bool)
     size = np.diff(np.append(np.flatnonzero(first), n))
     busy = order[np.repeat(size > 1, size)]
     group = np.repeat(np.arange(len(size)), size)[np.repeat(size > 1, size)]
-    flat = np.frombuffer(body, np.uint8)
     a = 0
     while a < len(busy):  # portions of bounded bytes, whole groups
         upto = np.cumsum(sizes[rep[busy[a:]]])
@@ -278,10 +308,9 @@ def answer(hashes: np.ndarray, low: np.ndarray, sizes: np.ndarray, body: bytes)
 
 def _answer_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for table in blocks.grouped(batches):
-        cols = {c: table.column(c).to_pylist() for c in ("hashes", "low", "sizes", "body")}
-        counts = [len(x) // 8 for x in cols["hashes"]]
-        flat = {c: np.frombuffer(b"".join(cols[c]), k) for c, k in (("hashes", "<u8"), ("low", "<i8"), ("sizes", np.uint8))}
-        owner, mask = answer(flat["hashes"], flat["low"], flat["sizes"].astype(np.int64), b"".join(cols["body"]))
+        counts = table.column("n").to_pylist()
+        parts = [unpacked(n, x) for n, x in zip(counts, table.column("packed").to_pylist())]
+        owner, mask = answer(np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts]), b"".join(p[2] for p in parts))
         edges = np.cumsum([0, *counts])
         rows = [(blk, b, owner[s:e].tobytes(), mask[s:e].tobytes()) for blk, b, s, e in zip(table.column("block").to_pylist(), table.column("bucket").to_pylist(), edges, edges[1:])]
         yield blocks.rows_of(rows, ["block", "bucket", "owner", "mask"], [pa.int64(), pa.int32(), pa.binary(), pa.binary()])
@@ -314,9 +343,9 @@ def _removed(row: dict, buckets: int) -> tuple[np.ndarray, np.ndarray, np.ndarra
     return np.cumsum(gone[:-1]) > 0, ids, sizes
 
 
-def prepared(spark: SparkSession, docs: DataFrame) -> tuple[DataFrame, int]:
+def prepared(spark: SparkSession, docs: DataFrame, size: int = blocks.SIZE) -> tuple[DataFrame, int]:
     """Block table with what each block needs to cut its documents, and the number of buckets."""
-    table = blocks.pack(spark, docs)
+    table = blocks.pack(spark, docs, size)
     buckets = 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))
     anchors = table.select("block", "ids", "sizes", "text").mapInArrow(_anchor_rows(buckets), "bucket int, block long, hashes binary, several binary")
     parts = common.stash(spark, blocks.shared(spark, anchors), "shared-anchors")
@@ -328,9 +357,9 @@ def prepared(spark: SparkSession, docs: DataFrame) -> tuple[DataFrame, int]:
     return blocks.with_blocks(table, both), buckets
 
 
-def digests(spark: SparkSession, docs: DataFrame) -> DataFrame:
+def digests(spark: SparkSession, docs: DataFrame, size: int = blocks.SIZE) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) per row of ``docs``."""
-    table, buckets = prepared(spark, docs.select(F.col("doc_id").cast("long"), "text"))
+    table, buckets = prepared(spark, docs.select(F.col("doc_id").cast("long"), "text"), size)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -353,6 +382,7 @@ def deduplicated(spark: SparkSession, docs: DataFrame) -> DataFrame:
     """``docs`` with the removed bytes cut from text; n_chars, where present, is counted anew."""
     table, buckets = prepared(spark, docs)
     columns = docs.columns
+    others = [c for c in columns if c != "text"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -363,9 +393,9 @@ def deduplicated(spark: SparkSession, docs: DataFrame) -> DataFrame:
                 ends = np.cumsum(sizes)
                 kept = [text[a:b][~gone[a:b]].tobytes().decode("utf-8", "ignore") for a, b in zip(ends - sizes, ends)]
                 rest = pa.ipc.open_stream(row["rest"]).read_all().combine_chunks()
-                cols = {c: rest.column(c).combine_chunks() for c in rest.column_names} | {"text": pa.array(kept, pa.string())}
+                cols = {c: rest.column(k).combine_chunks() for k, c in enumerate(others)} | {"text": pa.array(kept, pa.string())}
                 if "n_chars" in cols:
-                    cols["n_chars"] = pa.array([len(t) for t in kept], rest.schema.field("n_chars").type)
+                    cols["n_chars"] = pa.array([len(t) for t in kept], cols["n_chars"].type)
                 yield pa.RecordBatch.from_arrays([cols[c] for c in columns], columns)
 
     return table.mapInArrow(run, docs.schema)
