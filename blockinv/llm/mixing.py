@@ -65,12 +65,12 @@ def raked(cells: DataFrame, rounds: int = ROUNDS) -> DataFrame:
         share = cells.groupBy(axis).agg(F.pow(F.sum("w"), F.lit(TEMPER[axis])).alias("s"))
         share = share.select(axis, (F.col("s") / F.sum("s").over(whole)).alias(f"t_{axis}"))
         cells = cells.join(share, axis)
-    total = cells.agg(F.sum("w").alias("total"))
-    cells = cells.join(F.broadcast(total), F.lit(True)).withColumn("r", F.col("w"))  # total: one row
+    total = float(cells.agg(F.sum("w")).first()[0] or 0.0)
+    cells = cells.withColumn("r", F.col("w"))
     for _ in range(rounds):
         for axis in AXES:
             now = F.sum("r").over(Window.partitionBy(axis))
-            cells = cells.withColumn("r", F.col("r") * F.col(f"t_{axis}") * F.col("total") / now)
+            cells = cells.withColumn("r", F.col("r") * F.col(f"t_{axis}") * F.lit(total) / now)
     return cells
 
 
@@ -111,9 +111,10 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
         "lang": F.coalesce(F.col("lang").cast("string"), F.lit("?")),
         "topic": topic(text),
     }
-    keyed = docs.select("*", *(key[a].alias(f"_{a}") for a in AXES))
-    p = p.select(*(F.col(a).alias(f"_{a}") for a in AXES), F.col("p").alias("_p"))
-    return keyed.join(p, [f"_{a}" for a in AXES]).where(uniform(F.col("doc_id")) < F.col("_p")).select(docs.columns)
+    own = {a: common.fresh(f"_{a}", docs.columns) for a in (*AXES, "p")}
+    keyed = docs.select("*", *(key[a].alias(own[a]) for a in AXES))
+    p = p.select(*(F.col(a).alias(own[a]) for a in AXES), F.col("p").alias(own["p"]))
+    return keyed.join(p, [own[a] for a in AXES]).where(uniform(F.col("doc_id")) < F.col(own["p"])).select(docs.columns)
 
 
 def op6_ipf_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
