@@ -174,6 +174,7 @@ def packed(docs: DataFrame, tokenizer: str | None = None, window: int = WINDOW)
                         yield close(names, ids)
                         names, ids, held = [], [], 0
         yield close(names, ids)
+        pa.default_memory_pool().release_unused()
 
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, SCHEMA)
 

@@ -112,7 +112,7 @@ def write_shards(docs: DataFrame, folder: str, tokenizer: str, length: int = LEN
         fs, base = fs_path
         fs.create_dir(base, recursive=True)
         enc = tokens.encoder(tokenizer)
-        small = enc.tokenizer.get_vocab_size() <= 1 << 16
+        small = enc.size <= 1 << 16
         own = f"{base}/shard-{shard:06d}"
         temp = f"{own}.attempt-{context.taskAttemptId()}"
         out = SequenceWriter(fs, temp + ".arrow", length, np.uint16 if small else np.uint32)
@@ -130,6 +130,7 @@ def write_shards(docs: DataFrame, folder: str, tokenizer: str, length: int = LEN
                     rows.write_batch(pa.RecordBatch.from_arrays([batch.column("doc_id").slice(a, b - a), pa.array(starts), pa.array(sizes)], schema=index))
                     total += int(sizes.sum())
         out.close()
+        pa.default_memory_pool().release_unused()
         for suffix in (".arrow", ".index.arrow"):
             fs.move(temp + suffix, own + suffix)
         yield pa.RecordBatch.from_pydict({"shard": pa.array([shard], pa.int32()), "path": [own], "n_ids": pa.array([total], pa.int64())})

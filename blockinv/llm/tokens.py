@@ -4,8 +4,8 @@ The tokenizer lower-cases a text, cuts it into pre-tokens by a pattern and merge
 pre-token alone; the last id of a pre-token is one of those whose vocabulary entry ends in ``</w>``.
 So a task encodes each different pre-token once, many at a time in one call, and copies ids
 afterwards. Texts outside the range where this is certain (characters beyond Latin-1, control
-characters, special-token strings) go to the tokenizer whole. Speed changes, ids do not. The cache
-is emptied at ``CACHE`` entries, so memory stays bounded.
+characters, special-token strings) go to the tokenizer whole. Speed changes, ids do not. Beyond
+``CACHE`` entries only those of the current batch stay, so memory is bounded.
 """
 
 from __future__ import annotations
@@ -19,7 +19,7 @@ import pyarrow.compute as pc
 import regex
 
 END = 1
-CACHE = 600_000
+CACHE = 300_000
 MARK = "</w>"
 CLOSE = " \x02"  # a chunk of its own behind each text, standing for END
 #: fixed value: the tokenizer file's own pre-token pattern
@@ -38,20 +38,28 @@ class Encoder:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer = Tokenizer.from_file(path)
-        vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
-        self.last = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.path, self.kind, self.own = path, Tokenizer, None
+        with open(path, encoding="utf-8") as f:
+            spec = json.load(f)
+        vocabulary = spec["model"]["vocab"]
+        self.size = max([*vocabulary.values(), *(t["id"] for t in spec["added_tokens"])]) + 1
+        self.last = np.zeros(self.size, bool)
         self.last[[i for t, i in vocabulary.items() if t.endswith(MARK)]] = True
-        self.fast = PATTERN.pattern in self.tokenizer.to_str().replace("\\\\", "\\")
-        self.bare = self._bare(Tokenizer) if self.fast else None
+        steps = (spec.get("pre_tokenizer") or {}).get("pretokenizers", [])
+        self.fast = bool(steps) and steps[0].get("pattern", {}).get("Regex") == PATTERN.pattern
+        self.bare = None
+        if self.fast:  # the same merges for pre-tokens that are already normalised, one space apart
+            spec["normalizer"] = None
+            steps[0] = {"type": "WhitespaceSplit"}
+            self.bare = Tokenizer.from_str(json.dumps(spec))
         self.known: dict[str, bytes] = {}
 
-    def _bare(self, kind):
-        """The same merges for pre-tokens that are already normalised, one space apart."""
-        spec = json.loads(self.tokenizer.to_str())
-        spec["normalizer"] = None
-        spec["pre_tokenizer"]["pretokenizers"][0] = {"type": "WhitespaceSplit"}
-        return kind.from_str(json.dumps(spec))
+    @property
+    def tokenizer(self):
+        """The tokenizer as the file says, loaded when a text needs it."""
+        if self.own is None:
+            self.own = self.kind.from_file(self.path)
+        return self.own
 
     def whole(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
@@ -85,8 +93,8 @@ class Encoder:
         coded = lists.flatten().dictionary_encode()
         different, at = coded.dictionary.to_numpy(zero_copy_only=False).tolist(), coded.indices.to_numpy()
         known = self.known
-        if len(known) > CACHE:
-            known.clear()
+        if len(known) > CACHE:  # keep what this batch needs
+            known = self.known = {c: known[c] for c in different if c in known}
         known[""] = b""
         known[CLOSE[1:]] = np.array([END], "<u4").tobytes()
         parts = {c: PATTERN.findall(c) for c in different if c not in known}
@@ -120,7 +128,7 @@ def encoder(path: str) -> Encoder:
     return _LOADED[path]
 
 
-def pieces(texts: list[str | None], most_chars: int = 2_000_000):
+def pieces(texts: list[str | None], most_chars: int = 4_000_000):
     """Slices of ``texts`` of bounded characters, so that one batch of long texts is not held at once."""
     start = size = 0
     for k, t in enumerate(texts):

@@ -27,6 +27,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from blockinv.llm import common, tokens
 
@@ -196,7 +197,7 @@ class Features:
     def of(self, text: str | None) -> np.ndarray:
         """Different feature numbers of one text; each chunk's are found once and remembered."""
         known, out = self.known, set()
-        if len(known) > 300_000:
+        if len(known) > 150_000:
             known.clear()
         for chunk in self.decoder.chunks(text or ""):
             f = known.get(chunk)
@@ -266,7 +267,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> tuple[np.nd
 
     n, ones = made.agg(F.count("*"), F.sum("toxic")).first()
     if not n or not ones or ones == n:
-        return model, (np.zeros(0, np.int64), np.zeros(0), -1e9)
+        return model, (np.zeros(0, np.int64), np.zeros(0), -math.inf)
     counts = made.mapInArrow(count, "f long, seen long, hit long").groupBy("f").agg(F.sum("seen"), F.sum("hit")).where(F.col("sum(seen)") > 1).toArrow()
     f, s, h = (c.to_numpy() for c in counts.columns)
     seen, hit = np.zeros(SPACE), np.zeros(SPACE)
@@ -286,11 +287,11 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> tuple[np.nd
 
 
 def with_score(docs: DataFrame, fitted: tuple[np.ndarray, tuple]) -> DataFrame:
-    """``docs`` with a column tox_score (double)."""
+    """``docs`` with one more column, the score; see ``score_name``."""
     model, (pick, weight, bias) = fitted
     spark = docs.sparkSession
     shared = spark.sparkContext.broadcast((model, pick, weight, bias))
-    fields = [f.name for f in docs.schema]
+    fields, name = docs.columns, score_name(docs)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model, pick, weight, bias = shared.value
@@ -299,11 +300,14 @@ def with_score(docs: DataFrame, fitted: tuple[np.ndarray, tuple]) -> DataFrame:
             scores = np.empty(batch.num_rows)
             for k, t in enumerate(batch.column("text").to_pylist()):
                 z = bias + weight[own.of(t)].sum()
-                scores[k] = 1 / (1 + math.exp(-max(-700.0, min(700.0, z))))
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(scores)], [*fields, "tox_score"])
+                scores[k] = 1 / (1 + math.exp(min(700.0, -z))) if math.isfinite(z) else 0.0
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(scores)], [*fields, name])
 
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
-    return docs.mapInArrow(run, f"{schema}, tox_score double")
+    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField(name, T.DoubleType())]))
+
+
+def score_name(docs: DataFrame) -> str:
+    return common.fresh("tox_score", docs.columns)
 
 
 def scores(docs: DataFrame, labels: DataFrame) -> DataFrame:
@@ -317,7 +321,8 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents scored 0.5 or more go."""
     rows = docs.select("doc_id", "text")
     fitted = fit(rows, common.table(spark, sf_dir, "labels"))
-    return with_score(docs, fitted).where("tox_score < 0.5").select(docs.columns)
+    scored = with_score(docs, fitted)
+    return scored.where(F.col(score_name(docs)) < 0.5).select(docs.columns)
 
 
 def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
