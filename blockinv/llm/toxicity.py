@@ -6,7 +6,8 @@
    separators between letters, runs of single letters) become lattices: each character stands for
    itself, for the letters it imitates, or for nothing (separators, repeats). Viterbi decoding
    under the trigram model and channel costs picks the reading. Plain tokens pass as they are.
-3. Features of the restored text are the words and their leading 3 to 6 letters, hashed. Weights
+3. Features of the restored text are the words and their leading 3 to 6 letters, hashed, by whether
+   one, two or four different chunks have them. Weights
    come from logistic regression on at most ``SAMPLE`` labelled rows (those with the smallest hash
    of doc_id) whose crc32(doc_id) mod 5 is not 0, over the ``KEPT`` most telling features.
 4. Every document is scored. Labels, language, source and doc_id are no inputs of a score.
@@ -35,6 +36,7 @@ SAMPLE = 30_000
 KEPT = 6_000
 SPACE = 1 << 20
 FOLDS = 5
+POSITIVE = 3.0  # weight of a toxic document in training: they are few
 #: fixed values: what a sign may stand for in disguised spelling
 IMITATED = {
     "0": "o", "1": "il", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g",
@@ -181,22 +183,25 @@ def hashed(word: str) -> list[int]:
 
 
 class Features:
-    """Feature numbers of texts; with ``pick`` (sorted) only those, as positions in it."""
+    """Feature numbers of texts; with ``pick`` (sorted) only those, as positions in it.
+
+    A word or beginning counts by how many different chunks of the text have it: number f says at
+    least one, f + SPACE at least two, f + 2 SPACE at least four.
+    """
 
     def __init__(self, model: np.ndarray, pick: np.ndarray | None = None):
         self.decoder = Decoder(model)
-        self.place = None if pick is None else {int(f): k for k, f in enumerate(pick)}
+        self.pick = pick
+        self.base = None if pick is None else set((pick % SPACE).tolist())
         self.known: dict[str, tuple[int, ...]] = {}
 
     def of_chunk(self, chunk: str) -> tuple[int, ...]:
         out = {f for w in self.decoder.reading(chunk) for f in hashed(w)}
-        if self.place is not None:
-            out = {self.place[f] for f in out if f in self.place}
-        return tuple(out)
+        return tuple(out if self.base is None else out & self.base)
 
     def of(self, text: str | None) -> np.ndarray:
         """Different feature numbers of one text; each chunk's are found once and remembered."""
-        known, out = self.known, set()
+        known, found = self.known, []
         if len(known) > 150_000:
             known.clear()
         for chunk in self.decoder.chunks(text or ""):
@@ -204,8 +209,13 @@ class Features:
             if f is None:
                 f = known[chunk] = self.of_chunk(chunk)
             if f:
-                out.update(f)
-        return np.fromiter(out, np.int64, len(out))
+                found += f
+        base, count = np.unique(np.array(found, np.int64), return_counts=True)
+        out = np.concatenate([base, base[count > 1] + SPACE, base[count > 3] + 2 * SPACE])
+        if self.pick is None:
+            return out
+        at = np.searchsorted(self.pick, out)
+        return at[self.pick[np.minimum(at, len(self.pick) - 1)] == out] if len(self.pick) else at[:0]
 
 
 def telling(seen: np.ndarray, hit: np.ndarray, n: int, ones: float, kept: int = KEPT) -> np.ndarray:
@@ -223,10 +233,11 @@ def regression(col: np.ndarray, row: np.ndarray, labels: np.ndarray, width: int)
     q = labels.mean()
     w, bias = np.zeros(width), math.log(q / (1 - q))
     scale = 1 / np.sqrt(np.bincount(col, minlength=width) + 1)
+    weight = np.where(labels > 0, POSITIVE, 1.0)
     speed, momentum, bias_speed = 0.9, np.zeros(width), 0.0
     for _ in range(300):
         z = np.bincount(row, weights=w[col], minlength=n) + bias
-        err = 1 / (1 + np.exp(-np.clip(z, -30, 30))) - labels
+        err = weight * (1 / (1 + np.exp(-np.clip(z, -30, 30))) - labels)
         slope = np.bincount(col, weights=err[row], minlength=width) * scale + 0.02 * w
         momentum = speed * momentum - 0.05 * slope * scale * 4
         bias_speed = speed * bias_speed - 0.3 * err.mean()
@@ -256,7 +267,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> tuple[np.nd
     made = common.stash(docs.sparkSession, texts.select("text", "toxic").mapInArrow(features, "toxic int, f binary"), "features")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen, hit = np.zeros(SPACE, np.int64), np.zeros(SPACE, np.int64)
+        seen, hit = np.zeros(3 * SPACE, np.int64), np.zeros(3 * SPACE, np.int64)
         for batch in batches:
             for toxic, f in zip(batch.column("toxic").to_pylist(), batch.column("f").to_pylist()):
                 f = np.frombuffer(f, "<u4")
@@ -270,7 +281,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> tuple[np.nd
         return model, (np.zeros(0, np.int64), np.zeros(0), -math.inf)
     counts = made.mapInArrow(count, "f long, seen long, hit long").groupBy("f").agg(F.sum("seen"), F.sum("hit")).where(F.col("sum(seen)") > 1).toArrow()
     f, s, h = (c.to_numpy() for c in counts.columns)
-    seen, hit = np.zeros(SPACE), np.zeros(SPACE)
+    seen, hit = np.zeros(3 * SPACE), np.zeros(3 * SPACE)
     seen[f], hit[f] = s, h
     pick = telling(seen, hit, n, ones)
 
