@@ -92,7 +92,8 @@ def uniform(doc_id: Column) -> Column:
 def probabilities(spark: SparkSession, docs: DataFrame) -> DataFrame:
     """(axes, p) per cell."""
     cells = attributes(docs).groupBy(*AXES).agg(F.sum("n_tokens").cast("double").alias("w"))
-    fitted = common.keep(spark, raked(common.keep(spark, cells)))
+    # as files, so that their size is known and Spark may broadcast the cells by its own threshold
+    fitted = common.stash(spark, raked(common.stash(spark, cells, "cells")), "raked-cells")
     return calibrated(fitted).select(*AXES, (F.col("r") / F.col("w")).alias("ratio"), "p")
 
 
