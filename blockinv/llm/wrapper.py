@@ -285,12 +285,16 @@ def templates(pages: DataFrame, group: int = GROUP, least: int = LEAST) -> DataF
         name = table.column("host")[0].as_py()
         return pa.table({"host": pa.array([name] * len(rows), pa.string()), "key": pa.array([r[0] for r in rows], pa.int64()), "n": pa.array([r[1] for r in rows], pa.int64()), "of": pa.array([len(kept)] * len(rows), pa.int64())})
 
-    size = pages.groupBy("host").agg(F.count("*").alias("size"))
+    # small tables as files: their size is known, and Spark may broadcast them by its own threshold,
+    # which spares dealing the pages by host
+    spark = pages.sparkSession
+    size = common.stash(spark, pages.groupBy("host").agg(F.count("*").alias("size")), "host-sizes")
     dealt = pages.join(size, "host").withColumn("part", F.pmod(F.xxhash64("html"), F.ceil(F.col("size") / group)))
     nodes = dealt.groupBy("host", "part").applyInArrow(run, "host string, key long, n long, of long")
     # a page that is the only different one of its group says nothing about what varies
     fixed = nodes.where("of > 1").groupBy("host", "key").agg(F.sum("n").alias("n"), F.sum("of").alias("of"))
-    return fixed.where((F.col("n") >= least) & (F.col("n") * 2 >= F.col("of"))).groupBy("host").agg(F.collect_set("key").alias("fixed"))
+    fixed = fixed.where((F.col("n") >= least) & (F.col("n") * 2 >= F.col("of"))).groupBy("host").agg(F.collect_set("key").alias("fixed"))
+    return common.stash(spark, fixed, "templates")
 
 
 def extract(pages: DataFrame) -> DataFrame:
