@@ -19,7 +19,7 @@ import pyarrow.compute as pc
 import regex
 
 END = 1
-CACHE = 300_000
+CACHE = 700_000
 MARK = "</w>"
 CLOSE = " \x02"  # a chunk of its own behind each text, standing for END
 #: fixed value: the tokenizer file's own pre-token pattern
@@ -33,6 +33,15 @@ def default_path() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def pre_tokens(chunk: str) -> list[str]:
+    """Pre-tokens of a lower-case chunk; letters alone, or before one sign, need no pattern."""
+    if chunk.isalpha():
+        return [chunk]
+    if chunk[-1:] in ".,;:!?|" and chunk[:-1].isalpha():
+        return [chunk[:-1], chunk[-1]]
+    return PATTERN.findall(chunk)
+
+
 class Encoder:
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -97,7 +106,7 @@ class Encoder:
             known = self.known = {c: known[c] for c in different if c in known}
         known[""] = b""
         known[CLOSE[1:]] = np.array([END], "<u4").tobytes()
-        parts = {c: PATTERN.findall(c) for c in different if c not in known}
+        parts = {c: pre_tokens(c) for c in different if c not in known}
         self.learn(list({p for ps in parts.values() for p in ps}.difference(known)))
         get = known.__getitem__
         known.update([(c, b"".join(map(get, ps))) for c, ps in parts.items() if len(ps) != 1])
