@@ -26,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from blockinv.llm import common
+from blockinv.llm import common, tokens
 
 MAX_BITS = 3
 WORDS = 3
@@ -55,6 +55,7 @@ def fingerprint(text: bytes, words: int = WORDS) -> int:
 
 
 def _fingerprints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    tokens.forget()
     for batch in batches:
         prints = np.array([fingerprint(t) for t in common.texts_of(batch)], np.uint64).view(np.int64)
         yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(prints)], ["doc_id", "fp"])

@@ -34,7 +34,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from blockinv.llm import blocks, common
+from blockinv.llm import blocks, common, tokens
 
 LENGTH = 50
 GRAM = 24
@@ -124,6 +124,7 @@ def _arrays(row: dict) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 def _anchor_rows(buckets: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tokens.forget()
         for batch in batches:
             for k in range(batch.num_rows):
                 row = {c: batch.column(c)[k].as_py() for c in ("block", "ids", "sizes", "text")}
@@ -175,6 +176,7 @@ def unpacked(n: int, data: bytes) -> tuple[np.ndarray, np.ndarray, bytes]:
 
 def _request_rows(buckets: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tokens.forget()
         for batch in batches:
             for k in range(batch.num_rows):
                 row = {c: batch.column(c)[k].as_py() for c in ("block", "ids", "sizes", "text", "parts")}
@@ -307,6 +309,7 @@ def answer(low: np.ndarray, sizes: np.ndarray, body: bytes) -> tuple[np.ndarray,
 
 
 def _answer_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    tokens.forget()
     for table in blocks.grouped(batches):
         counts = table.column("n").to_pylist()
         parts = [unpacked(n, x) for n, x in zip(counts, table.column("packed").to_pylist())]
@@ -362,6 +365,7 @@ def digests(spark: SparkSession, docs: DataFrame, size: int = blocks.SIZE) -> Da
     table, buckets = prepared(spark, docs.select(F.col("doc_id").cast("long"), "text"), size)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tokens.forget()
         for batch in batches:
             for k in range(batch.num_rows):
                 row = {c: batch.column(c)[k].as_py() for c in ("ids", "sizes", "text", "parts", "answers")}
@@ -385,6 +389,7 @@ def deduplicated(spark: SparkSession, docs: DataFrame) -> DataFrame:
     others = [c for c in columns if c != "text"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tokens.forget()
         for batch in batches:
             for k in range(batch.num_rows):
                 row = {c: batch.column(c)[k].as_py() for c in ("ids", "sizes", "text", "parts", "answers", "rest")}

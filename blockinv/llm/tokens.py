@@ -10,6 +10,9 @@ characters, special-token strings) go to the tokenizer whole. Speed changes, ids
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import json
 import os
 
@@ -137,6 +140,15 @@ def encoder(path: str) -> Encoder:
     return _LOADED[path]
 
 
+def forget() -> None:
+    """Drop encoders and their caches: workers are reused, and other operators need the memory."""
+    if _LOADED:
+        _LOADED.clear()
+        gc.collect()
+        with contextlib.suppress(OSError, AttributeError):  # give freed pages back where the C library can
+            ctypes.CDLL(None).malloc_trim(0)
+
+
 def pieces(texts: list[str | None], most_chars: int = 4_000_000):
     """Slices of ``texts`` of bounded characters, so that one batch of long texts is not held at once."""
     start = size = 0

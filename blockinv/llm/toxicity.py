@@ -73,6 +73,7 @@ def trigram_counts(docs: DataFrame) -> np.ndarray:
     """Counts (N, N, N) of letter trigrams over all documents, word ends included."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tokens.forget()
         total = np.zeros(N**3, np.int64)
         for batch in batches:
             texts = [t or "" for t in batch.column(0).to_pylist()]
@@ -305,6 +306,7 @@ def with_score(docs: DataFrame, fitted: tuple[np.ndarray, tuple]) -> DataFrame:
     fields, name = docs.columns, score_name(docs)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tokens.forget()
         model, pick, weight, bias = shared.value
         own = Features(model, pick)
         for batch in batches:
