@@ -1,6 +1,6 @@
 """The published experiments at reduced order: job counts, accuracy, ablations, scaling, competitor.
 
-    python experiments.py [cores ...]     (default 1 2 4)
+    python experiments.py [--quick] [cores ...]     (default 1 2 4; --quick: the smallest matrix once)
 
 Orders keep the published ratio of order to leaf bound, so pipelines have as many jobs. Each core
 count runs in a process of its own. Prints one table per experiment.
@@ -19,6 +19,8 @@ os.environ.setdefault("OMP_NUM_THREADS", "1")
 #: stand-in for matrix, order, leaf bound
 MATRICES = (("M5", 256, 50), ("M1", 320, 50), ("M2", 512, 50), ("M3", 640, 50))
 REPEAT = 2
+if os.environ.get("EXPERIMENTS_QUICK"):
+    MATRICES, REPEAT = MATRICES[:1], 1
 
 
 def session(cores: int):
@@ -101,4 +103,6 @@ if __name__ == "__main__":
     if sys.argv[1:2] == ["--child"]:
         child(int(sys.argv[2]))
     else:
-        main([int(x) for x in sys.argv[1:]] or [1, 2, 4])
+        if "--quick" in sys.argv:
+            os.environ["EXPERIMENTS_QUICK"] = "1"
+        main([int(x) for x in sys.argv[1:] if x != "--quick"] or [1, 2, 4])
