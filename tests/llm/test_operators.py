@@ -305,6 +305,26 @@ def test_passages_find_shared_text(spark, docs, none):
     assert passages.near_duplicate_passages(spark, none).count() == 0
 
 
+def test_passages_compare_all_pairs_of_a_signature(spark):
+    rows = []
+    for k in range(60):  # pairs share 50 words whose middle 30 words others have as well
+        common30 = prose(1000 + k, 30)
+        edges = prose(2000 + k, 10), prose(3000 + k, 10)
+        for n in range(6):
+            a, b = edges if n in (2, 5) else (prose(4000 + 10 * k + n, 10), prose(5000 + 10 * k + n, 10))
+            rows.append((10 * k + n, f"{prose(6000 + 10 * k + n, 40)} {a} {common30} {b} {prose(7000 + 10 * k + n, 40)}"))
+    got = {r.doc_id: r for r in passages.near_duplicate_passages(spark, spark.createDataFrame(rows, "doc_id long, text string"), 20000).collect()}
+    assert [k for k in range(60) if got[10 * k + 2].component_id != got[10 * k + 5].component_id] == []
+
+
+def test_passages_count_every_linked_document(spark):
+    text = prose(71, 60)
+    rows = [(n, text if n < 3 else f"{text} {prose(80 + n, 70)}") for n in range(6)]
+    got = {r.doc_id: r for r in passages.near_duplicate_passages(spark, spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert all(r.n_links == 5 and r.component_id == 0 for r in got.values())
+    assert {p.other for p in got[5].passages} >= {0, 3, 4}
+
+
 # --- 9 -----------------------------------------------------------------------------------------
 def test_anisotropic_recall_and_scores(spark):
     df, x = vectors(spark, 2000, 32, 8)
