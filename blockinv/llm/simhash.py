@@ -14,6 +14,13 @@ spanning forest of the links that it finds, never all pairs.
 Defined results: null text counts as empty; texts without words have fingerprint 0 and link
 like any other; repeated rows are kept one for one; a null doc_id is fingerprinted and takes the
 component of the fingerprint; an empty table gives an empty result; other columns are ignored.
+
+The pipeline's stage asks for more than three bits can show: all pairs whose sets of 5-word shingles
+have a Jaccard similarity of 0.8 or more (near copies at that bound differ in about ten bits). It
+joins the sets exactly: in one order of all shingles, with those of many blocks last, two such sets
+share a shingle among the first n - ceil(0.8 n) + 1 of each. Sets that share one are first compared
+with one set of that shingle; then all pairs that are not in one component yet. A text of fewer than
+five words is one shingle.
 """
 
 from __future__ import annotations
@@ -26,11 +33,12 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from blockinv.llm import common, tokens
+from blockinv.llm import blocks, common, passages, tokens
 
 MAX_BITS = 3
 WORDS = 3
 CELL = 4096
+BLOCK = 1 << 19
 
 
 def fingerprint(text: bytes, words: int = WORDS) -> int:
@@ -149,13 +157,128 @@ def near_duplicates(spark: SparkSession, docs: DataFrame) -> DataFrame:
     return prints.join(named, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def shingle_sets(texts: list[bytes]) -> list[np.ndarray]:
+    """Sorted hashes of the 5-word shingles of each text."""
+    x, edges = passages.shingles(texts)
+    out = []
+    for text, a, b in zip(texts, edges[:-1].tolist(), edges[1:].tolist()):
+        own = x[a:b] if b > a else np.array([xxhash.xxh64_intdigest(b" ".join(text.lower().split()), 5)], np.uint64)
+        out.append(np.unique(own))
+    return out
+
+
+def similar(x: np.ndarray, y: np.ndarray) -> bool:
+    """Jaccard similarity of two sets of 0.8 or more."""
+    both = len(np.intersect1d(x, y, assume_unique=True))
+    return 5 * both >= 4 * (len(x) + len(y) - both)
+
+
+def _sets_of(row: dict, at: list[int] | None = None) -> list[np.ndarray]:
+    ends = np.cumsum(np.frombuffer(row["sizes"], "<i8")).tolist()
+    spans = list(zip([0, *ends], ends))
+    return shingle_sets([row["text"][a:b] for a, b in (spans if at is None else [spans[k] for k in at])])
+
+
+def _rows(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+    tokens.forget()
+    for batch in batches:
+        for i in range(batch.num_rows):
+            yield {c: batch.column(c)[i].as_py() for c in batch.schema.names}
+
+
+def _set_nodes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for row in _rows(batches):
+        node = np.array([xxhash.xxh3_64_intdigest(x.tobytes()) for x in _sets_of(row)], np.uint64).view(np.int64)
+        cols = [pa.array(np.frombuffer(row["ids"], "<i8")), pa.array(node), pa.array(np.full(len(node), row["block"])), pa.array(np.arange(len(node)), pa.int32())]
+        yield pa.RecordBatch.from_arrays(cols, ["doc_id", "node", "block", "at"])
+
+
+def _set_rows(buckets: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for row in _rows(batches):
+            if row["mine"]:
+                values, count = np.unique(np.concatenate(_sets_of(row, [m["at"] for m in row["mine"]])), return_counts=True)
+                yield blocks.rows_of(list(blocks.by_bucket(row["block"], values, buckets, (count > 1).astype(np.uint8))), ["bucket", "block", "hashes", "several"], [pa.int32(), pa.int64(), pa.binary(), pa.binary()])
+
+    return run
+
+
+def _prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The shared shingles in the prefix of each set."""
+    for row in _rows(batches):
+        if not row["mine"] or not row["parts"]:
+            continue
+        pool, hot = blocks.joined_parts(row["parts"]), blocks.joined_parts(row["hot"])
+        sets = _sets_of(row, [m["at"] for m in row["mine"]])
+        shingle, node, n = [], [], []
+        for x, m in zip(sets, row["mine"]):
+            level = blocks.member(x, pool).astype(np.int8) + blocks.member(x, hot)
+            first = np.argsort(level, kind="stable")[: len(x) - (4 * len(x) + 4) // 5 + 1]
+            first = first[level[first] > 0]
+            shingle.append(x[first].view(np.int64))
+            node.append(np.full(len(first), m["node"]))
+            n.append(np.full(len(first), len(x)))
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c), k) for c, k in ((shingle, pa.int64()), (node, pa.int64()), (n, pa.int32()))], ["shingle", "node", "n"])
+
+
+def _wanted_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for row in _rows(batches):
+        if row["mine"]:
+            sets = _sets_of(row, [m["at"] for m in row["mine"]])
+            yield pa.RecordBatch.from_arrays([pa.array([m["node"] for m in row["mine"]], pa.int64()), pa.array([x.tobytes() for x in sets], pa.binary())], ["node", "set"])
+
+
+def _similar_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        x, y = batch.column("x").to_pylist(), batch.column("y").to_pylist()
+        ok = pa.array([similar(np.frombuffer(p, np.uint64), np.frombuffer(q, np.uint64)) for p, q in zip(x, y)], pa.bool_())
+        yield batch.select(["u", "v"]).filter(ok)
+
+
+def similar_documents(spark: SparkSession, docs: DataFrame, size: int = BLOCK) -> DataFrame:
+    """(doc_id, component_id) of the rows with a doc_id: linked where 5-word Jaccard is 0.8 or more."""
+    table = blocks.pack(spark, docs.where("doc_id is not null").select(F.col("doc_id").cast("long"), F.col("text").cast("string")), size)
+    texts = table.select("block", "ids", "sizes", "text")
+    found = common.stash(spark, texts.mapInArrow(_set_nodes, "doc_id long, node long, block long, at int"), "set-nodes")
+    home = found.groupBy("node").agg(F.min(F.struct("block", "at")).alias("h")).select("node", "h.block", "h.at")
+    home = common.stash(spark, home, "set-homes")
+
+    def mine(wanted: DataFrame) -> DataFrame:
+        return blocks.with_blocks(texts, wanted.groupBy("block").agg(F.collect_list(F.struct("at", "node")).alias("mine")))
+
+    buckets = 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))
+    sent = mine(home).mapInArrow(_set_rows(buckets), "bucket int, block long, hashes binary, several binary")
+    parts = common.stash(spark, blocks.shared(spark, sent), "shared-shingles")
+    prefix = blocks.with_blocks(mine(home), parts).mapInArrow(_prefixes, "shingle long, node long, n int")
+    prefix = common.stash(spark, prefix, "prefixes")
+
+    def verified(pairs: DataFrame, name: str) -> DataFrame:
+        pairs = common.stash(spark, pairs.distinct(), f"{name}-pairs")
+        want = pairs.select(F.col("u").alias("node")).union(pairs.select("v")).distinct()
+        sets = common.stash(spark, mine(home.join(want, "node", "left_semi")).mapInArrow(_wanted_sets, "node long, set binary"), f"{name}-sets")
+        both = pairs.join(sets.toDF("u", "x"), "u").join(sets.toDF("v", "y"), "v").select("u", "v", "x", "y")
+        return common.stash(spark, both.mapInArrow(_similar_pairs, "u long, v long"), f"{name}-links")
+
+    alike = (F.col("n") * 5 >= F.col("n0") * 4) & (F.col("n0") * 5 >= F.col("n") * 4)
+    first = prefix.groupBy("shingle").agg(F.min(F.struct("node", "n")).alias("f")).select("shingle", F.col("f.node").alias("v"), F.col("f.n").alias("n0"))
+    star = verified(prefix.join(first, "shingle").where((F.col("node") != F.col("v")) & alike).select(F.col("node").alias("u"), "v"), "star")
+    linked = common.components(spark, star)
+    told = prefix.join(linked, "node", "left").select("shingle", "node", "n", F.coalesce("component", "node").alias("c"))
+    mixed = told.groupBy("shingle").agg(F.min("c").alias("a"), F.max("c").alias("b")).where("a < b").select("shingle")
+    told = common.stash(spark, told.join(mixed, "shingle", "left_semi"), "open-prefixes")
+    other = told.toDF("shingle", "v", "n0", "c0")
+    rest = verified(told.join(other, "shingle").where((F.col("c") < F.col("c0")) & alike).select(F.least("node", "v").alias("u"), F.greatest("node", "v").alias("v")), "rest")
+    linked = common.components(spark, star.unionByName(rest))
+    named = found.join(linked, "node", "left").select("doc_id", F.coalesce("component", "node").alias("c"))
+    return named.join(named.groupBy("c").agg(F.min("doc_id").alias("component_id")), "c").select("doc_id", "component_id")
+
+
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate group stays: the row with the smallest doc_id.
 
     Rows without doc_id stay. Of rows that repeat the smallest doc_id one stays.
     """
-    prints = near_duplicates(spark, docs)
-    first = prints.where("doc_id = component_id").select("doc_id").distinct()
+    first = similar_documents(spark, docs).where("doc_id = component_id").select("doc_id").distinct()
     named = docs.where("doc_id is not null")
     return named.join(first, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(docs.columns).unionByName(docs.where("doc_id is null"))
 

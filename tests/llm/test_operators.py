@@ -103,6 +103,35 @@ def test_simhash_stage_keeps_one_of_each_group(spark, docs):
     assert kept.columns == docs.columns and ids.count(11) == 1 and 1 in ids and 2 not in ids and None in ids
 
 
+def test_near_dedup_stage_equals_brute_force_at_jaccard(spark):
+    rng = np.random.default_rng(8)
+    rows = []
+    for k in range(30):
+        words = prose(500 + k, 120).split()
+        for n in range(4):
+            w = list(words)
+            for at in rng.choice(120, rng.integers(0, 5), replace=False):
+                w[at] = f"new{rng.integers(1000)}"
+            rows.append((4 * k + n, " ".join(w)))
+    sets = {d: {" ".join(w[i : i + 5]) for i in range(len(w) - 4)} for d, t in rows for w in [t.split()]}
+    root = {d: d for d in sets}
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for a in sets:
+        for b in range(a + 1, len(sets)):
+            if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]):
+                x, y = find(a), find(b)
+                root[max(x, y)] = min(x, y)
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = {r.doc_id: r.component_id for r in simhash.similar_documents(spark, df, 5000).collect()}
+    assert got == {d: find(d) for d in sets}
+    assert {r.doc_id for r in simhash.stage(spark, df, "").collect()} == {d for d in sets if find(d) == d}
+
+
 # --- 2 -----------------------------------------------------------------------------------------
 def vectors(spark, n=300, d=16, seed=3):
     rng = np.random.default_rng(seed)
