@@ -354,6 +354,26 @@ def test_passages_count_every_linked_document(spark):
     assert {p.other for p in got[5].passages} >= {0, 3, 4}
 
 
+def test_verified_finds_one_changed_word_in_short_passages():
+    rng = np.random.default_rng(4)
+    lost = []
+    for words in range(50, 66):
+        n = words - passages.WORDS + 1
+        for at in range(words):
+            for junk in (0, 30):
+                x = rng.integers(0, 1 << 32, n + 2 * junk, dtype=np.uint32)
+                y = rng.integers(0, 1 << 32, n + 2 * junk, dtype=np.uint32)
+                y[junk : junk + n] = x[junk : junk + n]
+                a, b = junk + max(0, at - passages.WORDS + 1), junk + min(n, at + 1)
+                y[a:b] = rng.integers(0, 1 << 32, b - a)
+                hits = n - (b - a)
+                if hits >= 0.8 * (n + b - a):
+                    found = passages.verified(x, y)
+                    if not found or min(f[0] for f in found) < 0.8:
+                        lost.append((words, at, junk))
+    assert lost == []
+
+
 # --- 9 -----------------------------------------------------------------------------------------
 def test_anisotropic_recall_and_scores(spark):
     df, x = vectors(spark, 2000, 32, 8)
