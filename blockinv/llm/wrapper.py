@@ -7,8 +7,8 @@ trees with equal roots and ordered children that matches most nodes. A template
 the same on all pages is constant, one whose text varies is a slot. The groups of a host are added
 up: a node that is constant on at least ``LEAST`` different pages, and in all groups, is template.
 
-Extraction parses each page again and drops what the template has outside the article, what
-markup names as furniture (navigation, header, footer, sidebar, form, script, style, notices,
+Extraction parses each page again and drops the own text of the template's nodes (inside an article
+only where other text of it is left), what markup names as furniture (navigation, header, footer, sidebar, form, script, style, notices,
 adverts, comments), and, where a page has an article or main element, all that lies outside it.
 
 Defined results: null html gives an empty text; text outside any element counts as a block;
@@ -227,8 +227,8 @@ def induce(pages: Iterator[str]) -> list[tuple[int, int, bool]]:
     return out
 
 
-def blocks(page: str, constant: frozenset[int] | set[int]) -> list[str]:
-    """Blocks of the main text in page order."""
+def blocks(page: str, constant: frozenset[int] | set[int], within: bool = True) -> list[str]:
+    """Blocks of the main text in page order; ``within``: the template holds inside an article too."""
     tree = parse(page)
     found: list[tuple[bool, str]] = []
 
@@ -237,8 +237,7 @@ def blocks(page: str, constant: frozenset[int] | set[int]) -> list[str]:
         inside = inside or node.tag in ("article", "main")
         if node.tag in FURNITURE and not (inside and node.tag in ("header", "figcaption")) or node.marked:
             return
-        if not inside and constant and text_key(path, own_text(node)) in constant:
-            return
+        fixed = bool(constant) and (within or not inside) and text_key(path, own_text(node)) in constant
         run: list[str] = []
 
         def flush() -> None:
@@ -249,7 +248,7 @@ def blocks(page: str, constant: frozenset[int] | set[int]) -> list[str]:
 
         for c in node.children:
             if isinstance(c, str):
-                run.append(c)
+                run.append(" " if fixed else c)
             elif c.tag in INLINE:
                 pass  # only marked inline elements are nodes
             elif c.tag in ("td", "th") and node.tag == "tr":
@@ -263,6 +262,8 @@ def blocks(page: str, constant: frozenset[int] | set[int]) -> list[str]:
         flush()
 
     walk(tree, "", False)
+    if within and constant and not any(i for i, _ in found):
+        return blocks(page, constant, False)
     if any(i for i, _ in found):
         return [t for i, t in found if i]
     return [t for _, t in found]

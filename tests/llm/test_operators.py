@@ -286,6 +286,12 @@ def test_template_without_article_drops_constant_nodes(spark):
     assert all(r.text == f"story number {r.page_id} tells more" for r in wrapper.extract(df).collect())
 
 
+def test_template_drops_own_constant_text_inside_the_article(spark):
+    page = "<html><body><div>Site words<p>outer {k}</p></div><article><p>story number {k}</p><div class='x'>Always this offer<p>more of {k}</p></div></article></body></html>"
+    df = spark.createDataFrame([(k, "http://one.example/", page.format(k=k)) for k in range(30)], "page_id long, url string, html string")
+    assert all(r.text == f"story number {r.page_id}\nmore of {r.page_id}" for r in wrapper.extract(df).collect())
+
+
 # --- 6 -----------------------------------------------------------------------------------------
 def test_raking_meets_its_marginals(spark, docs, none):
     cells = spark.createDataFrame([(f"s{a}", f"l{b}", f"t{c}", float(1 + (7 * a + 5 * b + 3 * c) % 11)) for a in range(5) for b in range(3) for c in range(4)], "source string, lang string, topic string, w double")
