@@ -1,11 +1,11 @@
 """Main text of web pages by wrapper induction over the pages of a host.
 
-Pages of one host are dealt into groups of about ``GROUP`` pages by a hash of their html (copies
-meet in one group and count once; a hot host only has more groups). Within a group the DOM trees
+Pages of one host are dealt into groups of about ``GROUP`` different pages by a hash of their html
+(copies count once and are dropped before dealing; a hot host only has more groups). Within a group the DOM trees
 are aligned one after another with a growing template by simple tree matching: the mapping of two
 trees with equal roots and ordered children that matches most nodes. A template node whose text is
 the same on all pages is constant, one whose text varies is a slot. The groups of a host are added
-up: a node that is constant on at least ``LEAST`` different pages, and in all groups, is template.
+up: a node that is constant on at least half of the host's different pages, ``LEAST`` or more, is template.
 
 Extraction parses each page again and drops the own text of the template's nodes (inside an article
 only where other text of it is left), what markup names as furniture (navigation, header, footer, sidebar, form, script, style, notices,
@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from blockinv.llm import common
 
 GROUP = 64
-LEAST = 8
+LEAST = 2
 #: fixed values: element names of the HTML standard
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title noscript template iframe".split())
@@ -289,7 +289,19 @@ def templates(pages: DataFrame, group: int = GROUP, least: int = LEAST) -> DataF
     # small tables as files: their size is known, and Spark may broadcast them by its own threshold,
     # which spares dealing the pages by host
     spark = pages.sparkSession
-    size = common.stash(spark, pages.groupBy("host").agg(F.count("*").alias("size")), "host-sizes")
+    size = pages.select("host", F.xxhash64("html").alias("h")).distinct().groupBy("host").agg(F.count("*").alias("size"))
+    size = common.stash(spark, size, "host-sizes")
+
+    def once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        met: set[int] = set()
+        for batch in batches:
+            new = []
+            for x in zip(batch.column("host").to_pylist(), batch.column("html").to_pylist()):
+                new.append(hash(x) not in met)
+                met.add(hash(x))
+            yield batch.filter(pa.array(new, pa.bool_()))
+
+    pages = pages.select("host", "html").mapInArrow(once, "host string, html string")
     dealt = pages.join(size, "host").withColumn("part", F.pmod(F.xxhash64("html"), F.ceil(F.col("size") / group)))
     nodes = dealt.groupBy("host", "part").applyInArrow(run, "host string, key long, n long, of long")
     # a page that is the only different one of its group says nothing about what varies

@@ -292,6 +292,13 @@ def test_template_drops_own_constant_text_inside_the_article(spark):
     assert all(r.text == f"story number {r.page_id}\nmore of {r.page_id}" for r in wrapper.extract(df).collect())
 
 
+def test_templates_do_not_depend_on_copies(spark):
+    page = "<html><body><div class='top'>Always the same words</div><div class='body'><p>story number {k} tells more</p></div></body></html>"
+    for pages, copies in ((12, 300), (3, 1)):
+        df = spark.createDataFrame([(k, "http://one.example/", page.format(k=k)) for k in range(pages)] * copies, "page_id long, url string, html string")
+        assert all(r.text == f"story number {r.page_id} tells more" for r in wrapper.extract(df).collect())
+
+
 # --- 6 -----------------------------------------------------------------------------------------
 def test_raking_meets_its_marginals(spark, docs, none):
     cells = spark.createDataFrame([(f"s{a}", f"l{b}", f"t{c}", float(1 + (7 * a + 5 * b + 3 * c) % 11)) for a in range(5) for b in range(3) for c in range(4)], "source string, lang string, topic string, w double")
