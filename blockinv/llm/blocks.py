@@ -98,12 +98,11 @@ def widened(data: bytes) -> np.ndarray:
 def by_bucket(block: int, hashes: np.ndarray, buckets: int, *more: np.ndarray) -> Iterator[tuple]:
     """(bucket, block, 6 bytes a hash, bytes of more...) rows of one block, dealt by value."""
     bucket = (hashes >> np.uint64(33)) % np.uint64(buckets)
-    order = np.argsort(bucket, kind="stable")
-    edges = np.searchsorted(bucket[order], np.arange(buckets + 1, dtype=np.uint64))
-    for b in range(buckets):
-        at = order[edges[b] : edges[b + 1]]
-        if len(at):
-            yield (b, block, narrow(hashes[at]), *(m[at].tobytes() for m in more))
+    order = np.argsort(bucket.astype(np.uint16) if buckets <= 1 << 16 else bucket, kind="stable")
+    found, edges = np.unique(bucket[order], return_index=True)
+    for b, s, e in zip(found.tolist(), edges, [*edges[1:], len(order)]):
+        at = order[s:e]
+        yield (b, block, narrow(hashes[at]), *(m[at].tobytes() for m in more))
 
 
 def rows_of(rows: list[tuple], names: list[str], kinds: list[pa.DataType]) -> pa.RecordBatch:
@@ -131,7 +130,18 @@ def grouped(batches: Iterator[pa.RecordBatch], key: str = "bucket") -> Iterator[
 HOT = 64
 
 
-def shared(spark: SparkSession, hashes: DataFrame) -> DataFrame:
+def buckets_for(spark: SparkSession, table: DataFrame, share: int) -> int:
+    """Buckets of an exchange: a bucket for ``share`` blocks, two a task at least."""
+    return max(2 * int(spark.conf.get("spark.sql.shuffle.partitions")), -(-table.select("block").count() // share))
+
+
+def dealt(spark: SparkSession, rows: DataFrame, buckets: int) -> DataFrame:
+    """Rows in tasks by bucket, sorted; a task gets a few buckets however many there are."""
+    tasks = max(int(spark.conf.get("spark.sql.shuffle.partitions")), buckets // 4)
+    return rows.repartition(tasks, "bucket").sortWithinPartitions("bucket")
+
+
+def shared(spark: SparkSession, hashes: DataFrame, buckets: int) -> DataFrame:
     """From (bucket, block, hashes, several) rows: (block, parts, hot) with the hashes that occur in
     another block or are flagged; ``hot`` has those that ``HOT`` or more blocks have.
 
@@ -143,7 +153,7 @@ def shared(spark: SparkSession, hashes: DataFrame) -> DataFrame:
             own = [widened(x) for x in table.column("hashes").to_pylist()]
             flag = np.concatenate([np.frombuffer(x, np.uint8) for x in table.column("several").to_pylist()])
             every = np.concatenate(own)
-            order = np.argsort(every, kind="stable")
+            order = np.argsort(every)
             first = common_start(every[order])
             size = np.diff(np.append(np.flatnonzero(first), len(order)))
             many = np.repeat((size > 1) | (np.add.reduceat(flag[order].astype(np.int64), np.flatnonzero(first)) > 0), size)
@@ -154,8 +164,7 @@ def shared(spark: SparkSession, hashes: DataFrame) -> DataFrame:
             rows = [(b, narrow(h[hit[s:e]]), narrow(h[hot[s:e]])) for b, h, s, e in zip(table.column("block").to_pylist(), own, edges, edges[1:]) if hit[s:e].any()]
             yield rows_of(rows, ["block", "part", "hot"], [pa.int64(), pa.binary(), pa.binary()])
 
-    dealt = hashes.repartition("bucket").sortWithinPartitions("bucket")
-    found = dealt.mapInArrow(run, "block long, part binary, hot binary")
+    found = dealt(spark, hashes, buckets).mapInArrow(run, "block long, part binary, hot binary")
     return found.groupBy("block").agg(F.collect_list("part").alias("parts"), F.collect_list("hot").alias("hot"))
 
 

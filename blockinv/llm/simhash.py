@@ -246,9 +246,9 @@ def similar_documents(spark: SparkSession, docs: DataFrame, size: int = BLOCK) -
     def mine(wanted: DataFrame) -> DataFrame:
         return blocks.with_blocks(texts, wanted.groupBy("block").agg(F.collect_list(F.struct("at", "node")).alias("mine")))
 
-    buckets = 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))
+    buckets = blocks.buckets_for(spark, table, 4)
     sent = mine(home).mapInArrow(_set_rows(buckets), "bucket int, block long, hashes binary, several binary")
-    parts = common.stash(spark, blocks.shared(spark, sent), "shared-shingles")
+    parts = common.stash(spark, blocks.shared(spark, sent, buckets), "shared-shingles")
     prefix = blocks.with_blocks(mine(home), parts).mapInArrow(_prefixes, "shingle long, node long, n int")
     prefix = common.stash(spark, prefix, "prefixes")
 
