@@ -127,7 +127,7 @@ def grouped(batches: Iterator[pa.RecordBatch], key: str = "bucket") -> Iterator[
         yield pa.Table.from_batches(held)
 
 
-HOT = 64
+HOT = 256  # rows
 
 
 def buckets_for(spark: SparkSession, table: DataFrame, share: int) -> int:
@@ -141,11 +141,16 @@ def dealt(spark: SparkSession, rows: DataFrame, buckets: int) -> DataFrame:
     return rows.repartition(tasks, "bucket").sortWithinPartitions("bucket")
 
 
-def shared(spark: SparkSession, hashes: DataFrame, buckets: int) -> DataFrame:
+def counted(counts: np.ndarray) -> np.ndarray:
+    """A byte for each count; more than 255 is written as 255."""
+    return np.minimum(counts, 255).astype(np.uint8)
+
+
+def shared(spark: SparkSession, hashes: DataFrame, buckets: int, most: int = HOT) -> DataFrame:
     """From (bucket, block, hashes, several) rows: (block, parts, hot) with the hashes that occur in
-    another block or are flagged; ``hot`` has those that ``HOT`` or more blocks have.
+    another block or are flagged; ``hot`` has those with ``most`` or more rows in all blocks.
 
-    ``several`` holds a byte per hash: 1 if the block has it in more than one document.
+    ``several`` holds a byte per hash: 0 if the block has it in one document only (one row), else its rows there.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -156,10 +161,11 @@ def shared(spark: SparkSession, hashes: DataFrame, buckets: int) -> DataFrame:
             order = np.argsort(every)
             first = common_start(every[order])
             size = np.diff(np.append(np.flatnonzero(first), len(order)))
-            many = np.repeat((size > 1) | (np.add.reduceat(flag[order].astype(np.int64), np.flatnonzero(first)) > 0), size)
+            rows_there = np.add.reduceat(np.maximum(flag[order], 1).astype(np.int64), np.flatnonzero(first))
+            many = np.repeat((size > 1) | (np.maximum.reduceat(flag[order], np.flatnonzero(first)) > 0), size)
             hit, hot = np.zeros(len(every), bool), np.zeros(len(every), bool)
             hit[order] = many
-            hot[order] = np.repeat(size >= HOT, size)
+            hot[order] = np.repeat(rows_there >= most, size)
             edges = np.cumsum([0, *map(len, own)])
             rows = [(b, narrow(h[hit[s:e]]), narrow(h[hot[s:e]])) for b, h, s, e in zip(table.column("block").to_pylist(), own, edges, edges[1:]) if hit[s:e].any()]
             yield rows_of(rows, ["block", "part", "hot"], [pa.int64(), pa.binary(), pa.binary()])

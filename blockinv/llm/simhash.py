@@ -198,7 +198,7 @@ def _set_rows(buckets: int):
         for row in _rows(batches):
             if row["mine"]:
                 values, count = np.unique(np.concatenate(_sets_of(row, [m["at"] for m in row["mine"]])), return_counts=True)
-                yield blocks.rows_of(list(blocks.by_bucket(row["block"], values, buckets, (count > 1).astype(np.uint8))), ["bucket", "block", "hashes", "several"], [pa.int32(), pa.int64(), pa.binary(), pa.binary()])
+                yield blocks.rows_of(list(blocks.by_bucket(row["block"], values, buckets, np.where(count > 1, blocks.counted(count), 0).astype(np.uint8))), ["bucket", "block", "hashes", "several"], [pa.int32(), pa.int64(), pa.binary(), pa.binary()])
 
     return run
 

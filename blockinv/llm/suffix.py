@@ -9,8 +9,8 @@ doc_id. Only suffixes that can take part are sorted:
 2. A run of windows with one anchor is a fragment of at most 76 bytes. Blocks send each different
    fragment with a shared anchor once, with its smallest doc_id, dealt by anchor: all windows that
    can be equal meet in one bucket, and a passage that a third of all documents have is sent once
-   per block. Fragments of an anchor that ``blocks.HOT`` or more blocks have are sent as single
-   windows, dealt by their content, so that no anchor gathers in one bucket. There are as many
+   per block. Fragments of an anchor with ``HOT`` or more of them are sent as single windows, dealt
+   by their content, so that no anchor gathers in one bucket. There are as many
    buckets as the blocks need: a bucket holds about ``BUCKET`` blocks' worth of fragments.
 3. A bucket is handled in portions of bounded bytes. Suffixes are ordered by their first 8 bytes
    and their rank in a difference-cover sample (residues 0, 1, 3 modulo 7): two suffixes have a
@@ -50,6 +50,7 @@ MODULUS = 7
 PORTION = 2 << 20  # bytes of fragments sorted at once: about 30 bytes of working memory for each
 CHUNK = 1 << 15  # positions hashed at once, so that working arrays stay in the processor's cache
 BUCKET = 4
+HOT = 1 << 15  # different fragments of an anchor, counted per block, from which on they are sent as windows
 TOP = np.int64((1 << 63) - 1)
 
 
@@ -138,8 +139,17 @@ def _anchor_rows(buckets: int):
                 f = Fragments(text, sizes)
                 order = np.argsort(f.hash)
                 h, doc = f.hash[order], f.doc[order]
-                at = np.flatnonzero(common.same_start([h])) if len(h) else np.zeros(0, np.int64)
-                several = (np.maximum.reduceat(doc, at) != np.minimum.reduceat(doc, at)).astype(np.uint8) if len(at) else np.zeros(0, np.uint8)
+                first = common.same_start([h]) if len(h) else np.zeros(0, bool)
+                at = np.flatnonzero(first)
+                several = np.zeros(len(at), np.uint8)
+                if len(at):
+                    # different fragments of an anchor, by a hash of their ends
+                    of = np.cumsum(first) - 1
+                    twin = np.diff(np.append(at, len(h)))[of] > 1
+                    ends = f.gram[f.first[order[twin]]] * np.uint64(3) ^ f.gram[f.last[order[twin]] + LENGTH - GRAM] * np.uint64(5)
+                    _, one = np.unique(ends ^ h[twin] * np.uint64(7), return_index=True)
+                    different = np.bincount(of[twin][one], minlength=len(at))
+                    several = np.where(np.maximum.reduceat(doc, at) != np.minimum.reduceat(doc, at), blocks.counted(different), 0).astype(np.uint8)
                 rows = list(blocks.by_bucket(row["block"], h[at], buckets, several))
                 yield blocks.rows_of(rows, ["bucket", "block", "hashes", "several"], [pa.int32(), pa.int64(), pa.binary(), pa.binary()])
 
@@ -431,12 +441,12 @@ def _removed(row: dict, buckets: int) -> tuple[np.ndarray, np.ndarray, np.ndarra
     return np.cumsum(gone[:-1]) > 0, ids, sizes
 
 
-def prepared(spark: SparkSession, docs: DataFrame, size: int = blocks.SIZE) -> tuple[DataFrame, int]:
+def prepared(spark: SparkSession, docs: DataFrame, size: int = blocks.SIZE, hot: int = HOT) -> tuple[DataFrame, int]:
     """Block table with what each block needs to cut its documents, and the number of buckets."""
     table = blocks.pack(spark, docs, size)
     buckets = blocks.buckets_for(spark, table, BUCKET)
     anchors = table.select("block", "ids", "sizes", "text").mapInArrow(_anchor_rows(buckets), "bucket int, block long, hashes binary, several binary")
-    parts = common.stash(spark, blocks.shared(spark, anchors, buckets), "shared-anchors")
+    parts = common.stash(spark, blocks.shared(spark, anchors, buckets, hot), "shared-anchors")
     asked = blocks.with_blocks(table.select("block", "ids", "sizes", "text"), parts).mapInArrow(_request_rows(buckets), REQUEST)
     told = blocks.dealt(spark, asked, buckets).mapInArrow(_answer_rows, "block long, bucket int, owner binary, mask binary")
     told = told.groupBy("block").agg(F.collect_list(F.struct("bucket", "owner", "mask")).alias("answers"))
@@ -444,9 +454,9 @@ def prepared(spark: SparkSession, docs: DataFrame, size: int = blocks.SIZE) -> t
     return blocks.with_blocks(table, both), buckets
 
 
-def digests(spark: SparkSession, docs: DataFrame, size: int = blocks.SIZE) -> DataFrame:
+def digests(spark: SparkSession, docs: DataFrame, size: int = blocks.SIZE, hot: int = HOT) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) per row of ``docs``."""
-    table, buckets = prepared(spark, docs.select(F.col("doc_id").cast("long"), "text"), size)
+    table, buckets = prepared(spark, docs.select(F.col("doc_id").cast("long"), "text"), size, hot)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokens.forget()

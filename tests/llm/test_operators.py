@@ -299,6 +299,61 @@ def test_templates_do_not_depend_on_copies(spark):
         assert all(r.text == f"story number {r.page_id} tells more" for r in wrapper.extract(df).collect())
 
 
+def test_tree_matching_equals_brute_force():
+    from itertools import combinations
+
+    rng = np.random.default_rng(12)
+
+    def grown(depth):
+        kids = "".join(grown(depth - 1) for _ in range(rng.integers(0, 4))) if depth else ""
+        tag = ("div", "ul", "section")[rng.integers(3)]
+        return f"<{tag}>{kids}</{tag}>"
+
+    def nodes(n):
+        return [c for c in n.children if isinstance(c, wrapper.Node)]
+
+    def slow(a, b):
+        if a.key != b.key:
+            return 0
+        x, y = nodes(a), nodes(b)
+        best = 0
+        for k in range(min(len(x), len(y)) + 1):
+            for p in combinations(range(len(x)), k):
+                for q in combinations(range(len(y)), k):
+                    best = max(best, sum(slow(x[i], y[j]) for i, j in zip(p, q)))
+        return 1 + best
+
+    for _ in range(60):
+        a, b = wrapper.parse(grown(3)), wrapper.parse(grown(3))
+        assert wrapper.tree_match(wrapper.Slot(a), b, {}) == slow(a, b)
+
+
+def test_template_decides_where_names_say_nothing(spark):
+    """No article, neutral names: constant text and menus of links go, what varies stays, whatever its class is called."""
+    page = "<html><body><div class='k1'><div><a href='/a{k}'>topic {k}</a></div><div><a href='/b'>topic b{k}</a></div></div><div class='k2'>Always here</div><div class='k3'><h2>Title {k}</h2><div class='sidebar'><p>the long story number {k} tells much more than a title</p></div></div><div class='ad'>buy {k}</div></body></html>"
+    rows = [(k, f"http://h{k % 3}.example/", page.format(k=k)) for k in range(12)]
+    rows += [(100 + k, f"http://alone{k}.example/", page.format(k=100 + k)) for k in range(5)]  # hosts of one page are pooled
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    got = {r.page_id: r.text for r in wrapper.extract(df).collect()}
+    assert got == {k: f"Title {k}\nthe long story number {k} tells much more than a title" for k, *_ in rows}
+    names = "\n".join(wrapper.blocks(rows[0][2]))
+    assert names != got[0] and "Always here" in names and "topic" in names
+
+
+def test_article_teasers_are_no_frame(spark):
+    page = "<html><body><div><p>the whole text of page {k} is here and it is rather long</p></div><article>teaser {k}</article></body></html>"
+    df = spark.createDataFrame([(k, "http://one.example/", page.format(k=k)) for k in range(6)], "page_id long, url string, html string")
+    assert all(r.text == f"the whole text of page {r.page_id} is here and it is rather long\nteaser {r.page_id}" for r in wrapper.extract(df).collect())
+
+
+def test_near_copies_and_lists_keep_their_text(spark):
+    page = "<html><body><article><p>same words here</p><p>and the same there</p><p>{k}</p></article></body></html>"
+    lines = "<html><body><article><p>La la</p><p>La la</p><p>La la</p><p>number {k}</p></article></body></html>"
+    rows = [(k, "http://one.example/", page.format(k=k)) for k in range(3)] + [(10 + k, "http://two.example/", lines.format(k=k)) for k in range(4)]
+    got = {r.page_id: r.text for r in wrapper.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got == {k: f"same words here\nand the same there\n{k}" for k in range(3)} | {10 + k: f"La la\nLa la\nLa la\nnumber {k}" for k in range(4)}
+
+
 # --- 6 -----------------------------------------------------------------------------------------
 def test_raking_meets_its_marginals(spark, docs, none):
     cells = spark.createDataFrame([(f"s{a}", f"l{b}", f"t{c}", float(1 + (7 * a + 5 * b + 3 * c) % 11)) for a in range(5) for b in range(3) for c in range(4)], "source string, lang string, topic string, w double")
@@ -438,9 +493,9 @@ def slow_removed(rows):
     return out
 
 
-@pytest.mark.parametrize("size", [1 << 22, 300])
-def test_suffix_dedup_matches_brute_force(spark, docs, none, size):
-    got = suffix.digests(spark, docs, size).collect()
+@pytest.mark.parametrize(("size", "hot"), [(1 << 22, suffix.HOT), (300, suffix.HOT), (300, 2)])
+def test_suffix_dedup_matches_brute_force(spark, docs, none, size, hot):
+    got = suffix.digests(spark, docs, size, hot).collect()
     want = []
     for (d, *_), (b, gone) in zip(corpus(), slow_removed(corpus())):
         spans = int(gone[:1].sum() + (gone[1:] & ~gone[:-1]).sum())
@@ -464,6 +519,26 @@ def test_cover_sorting_finds_owners_of_equal_windows():
     assert suffix.window_owners(text, start, low).tolist() == [best[text[s : s + 50].tobytes()] for s in start]
 
 
+def test_classes_of_fragments_are_their_bytes():
+    rng = np.random.default_rng(9)
+    base = [rng.integers(97, 99, 76).astype(np.uint8) for _ in range(6)]
+    parts = []
+    for k in range(400):
+        x = base[k % 6][: 50 + k % 27].copy()
+        if k % 3 == 0:
+            x[rng.integers(len(x))] = 120
+        parts.append(x)
+    body, size = np.concatenate(parts), np.array([len(x) for x in parts])
+    start = np.cumsum(size) - size
+    names = [x.tobytes() for x in parts]
+    text, place = suffix.strings(body, start, size, suffix.MODULUS)
+    of = suffix.classes(text, place, size)
+    assert all((of[a] == of[b]) == (names[a] == names[b]) for a in range(400) for b in range(400))
+    wide = np.append(body, np.zeros(64, np.uint8))
+    of, rep = suffix.classes_in_block(wide, suffix.grams(wide), start, size)
+    assert all((of[a] == of[b]) == (names[a] == names[b]) for a in range(400) for b in range(400)) and (of[rep] == np.arange(len(rep))).all()
+
+
 def test_suffix_stage_keeps_columns(spark, docs):
     out = suffix.stage(spark, docs, "")
     assert out.columns == docs.columns and out.count() == docs.count()
