@@ -79,9 +79,9 @@ def pack(spark: SparkSession, docs: DataFrame, size: int = SIZE) -> DataFrame:
     return spark.table(name)
 
 
-def with_blocks(table: DataFrame, other: DataFrame) -> DataFrame:
-    """Left join on the block; only ``other`` is dealt."""
-    return table.join(other.hint("shuffle_hash"), "block", "left")
+def with_blocks(table: DataFrame, other: DataFrame, how: str = "left") -> DataFrame:
+    """Join on the block; only ``other`` is dealt."""
+    return table.join(other.hint("shuffle_hash"), "block", how)
 
 
 def narrow(hashes: np.ndarray) -> bytes:

@@ -131,16 +131,17 @@ def forest_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
     yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], ["u", "v"])
 
 
-def components(spark: SparkSession, links: DataFrame, rounds: int = 40) -> DataFrame:
+def components(spark: SparkSession, links: DataFrame) -> DataFrame:
     """Connected components of ``links`` (u long, v long): (node, component), component = smallest node.
 
     Alternating star contraction. Per node only a minimum is aggregated (combined before the
     shuffle), the rewiring is an inner join that adaptive execution may split where a hub is hot.
-    Nodes without links do not appear. Self links are ignored.
+    Nodes without links do not appear. Self links are ignored. Rounds go on until nothing changes; every
+    round that changes anything lowers some node's target, so they come to an end.
     """
     star = keep(spark, links.where("u <> v").mapInArrow(forest_batches, "u long, v long").distinct())
     mark = None
-    for _ in range(rounds):
+    while True:
         both = star.select("u", "v").unionByName(star.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.join(low, "u").where("v > u").select(F.col("v").alias("a"), F.col("m").alias("b"))

@@ -419,7 +419,48 @@ def test_passages_count_every_linked_document(spark):
     rows = [(n, text if n < 3 else f"{text} {prose(80 + n, 70)}") for n in range(6)]
     got = {r.doc_id: r for r in passages.near_duplicate_passages(spark, spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert all(r.n_links == 5 and r.component_id == 0 for r in got.values())
-    assert {p.other for p in got[5].passages} >= {0, 3, 4}
+    # one row for each document that has the passage, with the first that has it: membership, not pairs
+    assert {(p.other, p.other_start, p.other_end) for k in (3, 4, 5) for p in got[k].passages} == {(0, 0, 59)}
+
+
+def test_passages_near_the_bound_against_all_pairs(spark):
+    """Pairs of passages with changed words in texts of their own; those with Jaccard 0.8 or more must be linked."""
+    rng = np.random.default_rng(21)
+    rows, similar = [], []
+    for k in range(240):
+        n = int(rng.integers(54, 110))
+        a = prose(20000 + k, n).split()
+        b = list(a)
+        for at in rng.choice(n, 1 + k % 3, replace=False):
+            b[at] = f"new{at}"
+        x, y = ({tuple(w[i : i + 5]) for i in range(n - 4)} for w in (a, b))
+        if len(x & y) >= 0.8 * len(x | y):
+            similar.append(k)
+        for m, w in enumerate((a, b)):
+            rows.append((2 * k + m, " ".join([prose(30000 + 2 * k + m, 60), *w, prose(40000 + 2 * k + m, 60)])))
+    got = {r.doc_id: r for r in passages.near_duplicate_passages(spark, spark.createDataFrame(rows, "doc_id long, text string"), 20000).collect()}
+    found = [k for k in similar if got[2 * k].component_id == got[2 * k + 1].component_id]
+    assert len(similar) >= 100 and len(found) >= 0.95 * len(similar)
+    assert all(got[2 * k].component_id in (2 * k, 2 * k + 1) for k in range(240))  # no link to others
+
+
+def test_passages_second_round_links_what_the_first_document_does_not(spark):
+    """All texts share a phrase too short to link by itself; some pairs share a whole passage around it."""
+    phrase = prose(77, 30)
+    rows = []
+    for k in range(40):
+        edges = prose(50000 + k, 15), prose(51000 + k, 15)
+        for n in range(2):
+            rows.append((2 * k + n, f"{prose(52000 + 2 * k + n, 30)} {edges[0]} {phrase} {edges[1]} {prose(53000 + 2 * k + n, 30)}"))
+    got = {r.doc_id: r for r in passages.near_duplicate_passages(spark, spark.createDataFrame(rows, "doc_id long, text string"), 5000).collect()}
+    assert all(got[2 * k].component_id == got[2 * k + 1].component_id == 2 * k for k in range(40))
+
+
+def test_passages_of_a_repeated_doc_id_with_two_texts(spark):
+    rows = [(1, prose(61, 90)), (1, prose(62, 90)), (2, prose(62, 90) + " and more"), (3, "x " + prose(61, 90)), (4, prose(63, 90))]
+    got = passages.near_duplicate_passages(spark, spark.createDataFrame(rows, "doc_id long, text string"), 600).collect()
+    assert len(got) == 5 and {r.doc_id: r.component_id for r in got} == {1: 1, 2: 1, 3: 1, 4: 4}
+    assert all(p.similarity == 1.0 and p.end - p.start + 1 == 90 for r in got if r.doc_id in (2, 3) for p in r.passages)
 
 
 def test_verified_finds_one_changed_word_in_short_passages():
