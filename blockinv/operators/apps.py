@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from blockinv.operators import inverse, lu, multiply, tiles
 from blockinv.operators.tiles import TileMatrix
 from blockinv.plans import planner
+from blockinv.plans.store import Store
 
 
 @dataclass
@@ -35,29 +36,54 @@ def rounded(cells: DataFrame, digits: int = 6) -> DataFrame:
     return cells.select("i", "j", (F.round("v", digits) + 0.0).alias("v"))
 
 
+def substitute(m: TileMatrix, rhs: TileMatrix, lower: bool, leaf: int, store: Store, name: str) -> TileMatrix:
+    """X with m X = rhs for a triangle: halves are solved one after the other, the far block times the first
+    half is taken off the second by a product; a task holds the triangle of ``leaf`` tiles at most."""
+    tile, n, width, across = m.tile, m.n_rows, rhs.n_cols, rhs.grid_cols
+
+    def at_leaf(lo: int, hi: int, b: DataFrame) -> DataFrame:
+        inside = m.df.where((F.col("bi") >= lo) & (F.col("bi") < hi) & (F.col("bj") >= lo) & (F.col("bj") < hi))
+        both = inside.select(F.lit("T").alias("side"), *tiles.NAMES).unionByName(b.select(F.lit("B").alias("side"), *tiles.NAMES))
+
+        def run(table):
+            from blockinv.functions import kernels
+
+            parts: dict[str, dict] = {"T": {}, "B": {}}
+            for side, (bi, bj, x) in zip(table.column("side").to_pylist(), tiles.blocks_of(table)):
+                parts[side][bi, bj] = x
+            t = lu.assemble(parts["T"], lo, hi, lo, hi, tile, n)
+            right = lu.assemble(parts["B"], lo, hi, 0, across, tile, n)[:, :width]
+            x = kernels.solve_lower(t, right) if lower else kernels.solve_upper(t, right)
+            return tiles.to_table([tiles.row(bi, bj, z) for bi, bj, z in lu.cut(x, lo, 0, tile)])
+
+        return both.groupBy(F.lit(lo).alias("leaf")).applyInArrow(run, tiles.TILE)
+
+    def go(lo: int, hi: int, b: DataFrame) -> DataFrame:
+        if hi - lo <= leaf:
+            return store.put(f"{name}/{lo}-{hi}", at_leaf(lo, hi, b))
+        mid = planner.split(lo, hi)
+        first, second = ((lo, mid), (mid, hi)) if lower else ((mid, hi), (lo, mid))
+        part = lambda d, r: d.where((F.col("bi") >= r[0]) & (F.col("bi") < r[1]))
+        x = go(*first, part(b, first))
+        far = m.with_df(part(m.df, second).where((F.col("bj") >= first[0]) & (F.col("bj") < first[1])))
+        left = multiply.block_wrap(far, rhs.with_df(x), minus=rhs.with_df(part(b, second)))
+        return x.unionByName(go(*second, store.put(f"{name}/{lo}-{hi}/rest", left.df)))
+
+    return rhs.with_df(go(0, m.grid_rows, rhs.df.select(*tiles.NAMES)))
+
+
 def solve(a: TileMatrix, b: DataFrame, nb: int, via: str = "inverse") -> DataFrame:
-    """(i, v) with A x = b, by the inverse, or by the factors without forming it."""
+    """(i, v) with A x = b, by the inverse, or by the factors without forming it (forward, then backward substitution)."""
     if via == "inverse":
         return tiles.matvec(inverse.invert(a, nb), b)
-    f = lu.block_lu(a, nb)
+    store = Store(a.spark)
+    a = a.with_df(store.put("input", a.df.select(*tiles.NAMES), "partition"))
+    f = lu.block_lu(a, nb, store=store)
     rhs = tiles.from_cells(b.select("i", F.lit(0).cast("long").alias("j"), "v"), a.n_rows, a.tile, 1)
-    pb = lu.permute_leaf_rows(rhs, f.perms)
-    n, tile, size = a.n_rows, a.tile, a.grid_rows
-    all_parts = lu.lower(f).df.select(F.lit("L").alias("role"), *tiles.NAMES).unionByName(lu.upper(f).df.select(F.lit("U").alias("role"), *tiles.NAMES)).unionByName(pb.df.select(F.lit("B").alias("role"), *tiles.NAMES))
-
-    def run(table):
-        from blockinv.functions import kernels
-
-        parts: dict[str, dict] = {"L": {}, "U": {}, "B": {}}
-        for role, (bi, bj, x) in zip(table.column("role").to_pylist(), tiles.blocks_of(table)):
-            parts[role][bi, bj] = x
-        low, up = (lu.assemble(parts[r], 0, size, 0, size, tile, n) for r in "LU")
-        rhs_part = np.vstack([parts["B"][b, 0] for b in range(size)])
-        x = kernels.solve_upper(up, kernels.solve_lower(low, rhs_part, unit=True))
-        return tiles.to_table([tiles.row(k // tile, 0, x[k : k + tile]) for k in range(0, n, tile)])
-
-    got = all_parts.withColumn("one", F.lit(0)).groupBy("one").applyInArrow(run, tiles.TILE)
-    return tiles.to_cells(TileMatrix(got, n, 1, tile)).select("i", "v")
+    leaf = max(1, nb // a.tile)
+    y = substitute(lu.lower(f), lu.permute_leaf_rows(rhs, f.perms), True, leaf, store, "forward")
+    x = substitute(lu.upper(f), y, False, leaf, store, "backward")
+    return tiles.to_cells(x).select("i", "v")
 
 
 def inverse_iteration(a: TileMatrix, mu: float, nb: int, tol: float = 1e-8, most: int = 100) -> Eigen:
@@ -130,10 +156,23 @@ def logdet(f: lu.Factors) -> tuple[float, int]:
     return float(diag[0]), -1 if (diag[1] + swaps) % 2 else 1
 
 
-def pca(cov: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
-    """Leading eigenvalues and vectors of a covariance that fits one machine."""
-    values, vectors = np.linalg.eigh(cov)
-    return values[::-1][:k], vectors[:, ::-1][:, :k]
+def pca(cov: TileMatrix, k: int, tol: float = 1e-10, most: int = 200) -> tuple[np.ndarray, np.ndarray]:
+    """Leading eigenvalues and vectors of a covariance by subspace iteration: each round is one product of the
+    tiles with a block of vectors; the driver orthogonalises n x (4 k + 24) numbers."""
+    n, width = cov.n_rows, min(cov.n_rows, 4 * k + 24)
+    if n * width * 8 > tiles.DRIVER_BYTES:
+        raise ValueError("too many vectors for the driver")
+    q = np.linalg.qr(np.random.default_rng(3).normal(size=(n, width)))[0]
+    last = np.zeros(k)
+    for _ in range(most):
+        image = tiles.block_times(cov, q)
+        values, turn = np.linalg.eigh((q.T @ image + image.T @ q) / 2)
+        values, turn = values[::-1], turn[:, ::-1]
+        if np.abs(values[:k] - last).max() <= tol * max(1e-300, abs(values[0])):
+            break
+        last = values[:k]
+        q = np.linalg.qr(image)[0]
+    return values[:k], (q @ turn)[:, :k]
 
 
 def kernel(rows: DataFrame, key: str, array: str, n: int, gamma: float, ridge: float, tile: int) -> TileMatrix:
@@ -162,6 +201,15 @@ def kernel(rows: DataFrame, key: str, array: str, n: int, gamma: float, ridge: f
 
 
 def rank(m: TileMatrix, tol: float = 1e-9) -> int:
-    """Numeric rank of an order that fits one task: singular values above tol times the largest."""
+    """Numeric rank of an order that fits the driver: singular values above tol times the largest."""
     s = np.linalg.svd(tiles.collect(m), compute_uv=False)
     return int((s > tol * s.max(initial=0)).sum())
+
+
+def is_invertible(m: TileMatrix, tol: float = 1e-9) -> bool:
+    return m.n_rows == m.n_cols == rank(m, tol)
+
+
+def kernel_weights(rows: DataFrame, key: str, array: str, target: DataFrame, n: int, gamma: float, ridge: float, tile: int) -> DataFrame:
+    """(i, v): weights of kernel ridge regression on ``target`` (i, v)."""
+    return solve(kernel(rows, key, array, n, gamma, ridge, tile), target, tile, "factors")

@@ -9,8 +9,11 @@ from pyspark.sql import functions as F
 from blockinv.functions import kernels
 from blockinv.operators import lu, multiply, tiles, triangular
 from blockinv.operators.tiles import NAMES, TILE, TileMatrix
+from blockinv.plans import planner
 from blockinv.plans.store import Store
 
+ONE_TASK_BYTES = 2 << 30
+
 
 def unpermute(w: TileMatrix, f: lu.Factors) -> TileMatrix:
     """W P: column r of W becomes column S[r]. The permutation stays inside a leaf, so groups are one
@@ -45,10 +48,10 @@ def unpermute(w: TileMatrix, f: lu.Factors) -> TileMatrix:
 
 def from_factors(f: lu.Factors, tri: str = "columns", mult: str = "wrap", grid=None, m0: int | None = None, store: Store | None = None) -> TileMatrix:
     """A^-1 = U^-1 L^-1 P."""
-    low_inv, up_inv = triangular.invert_pair(f, tri, m0, grid=grid)
+    low_inv, up_inv = triangular.invert_pair(f, tri, m0, grid=grid, store=store, name="inverse/levels")
     if store is not None:
         both = low_inv.df.select(F.lit("L").alias("role"), *NAMES).unionByName(up_inv.df.select(F.lit("U").alias("role"), *NAMES))
-        both = store.put("inverse/triangles", both)
+        both = store.put("inverse/triangles", both, "inverse")
         low_inv, up_inv = (low_inv.with_df(both.where(F.col("role") == r).select(*NAMES)) for r in "LU")
     w = multiply.naive_strip(up_inv, low_inv, m0) if mult == "strip" else multiply.block_wrap(up_inv, low_inv, grid, "cyclic")
     return unpermute(w, f)
@@ -71,15 +74,21 @@ def one_block(a: TileMatrix, pivot: bool = True, tol: float = 0.0) -> TileMatrix
     return a.with_df(a.df.withColumn("one", F.lit(0)).groupBy("one").applyInArrow(run, TILE))
 
 
+def fingerprint(a: TileMatrix, **options) -> str:
+    """What a run is about: order, tile, options and a sum over the tiles' hashes."""
+    total = a.df.agg(F.sum(F.xxhash64("bi", "bj", "data").cast("decimal(38,0)"))).first()[0]
+    return f"{a.n_rows} {a.tile} {sorted(options.items())} {total}"
+
+
 def invert(
     a: TileMatrix,
-    nb: int,
+    nb: int | None = None,
     *,
     pivot: str = "leaf",
     upper: str = "T",
     mult: str = "wrap",
-    solve: str = "substitution",
-    tri: str = "columns",
+    solve: str | None = None,
+    tri: str | None = None,
     store: str = "separate",
     grid: tuple[int, int] | None = None,
     m0: int | None = None,
@@ -88,25 +97,46 @@ def invert(
     work_dir: str | None = None,
     resume: bool = False,
     keep_store: list | None = None,
+    fail_at: str | None = None,
 ) -> TileMatrix:
-    """A^-1. ``pivot``: leaf (search inside leaves), none, column (over the whole column: one leaf),
-    gram ((A'A)^-1 A', leading blocks never break), shuffle (random row order first).
-    A finished run directory can be resumed step by step."""
+    """A^-1. The input is read once and stored as tiles; all later steps read stored tiles.
+
+    ``nb``: the leaf bound; calibrated against the cluster's launch time if not given. ``solve`` and ``tri``
+    are chosen by order if not given. ``pivot``: leaf (search inside leaves), none, column (over the whole
+    column: one leaf, so the order must fit a task), gram ((A'A)^-1 A', leading blocks never break), shuffle
+    (random row order first), or retry:<mode> (leaf, and on a block without pivot that mode).
+    A finished run directory can be resumed step by step, by the same matrix and options only."""
     if a.n_rows != a.n_cols:
         raise ValueError("only square matrices have an inverse")
+    nb = nb or planner.calibrate_nb(a.spark)
+    picked = choose(a.n_rows, nb)
+    solve, tri = solve or picked.get("solve", "substitution"), tri or picked.get("tri", "columns")
     options = {"upper": upper, "mult": mult, "solve": solve, "tri": tri, "store": store, "grid": grid, "m0": m0, "tol": tol, "where": where}
+    if pivot.startswith("retry:"):
+        try:
+            return invert(a, nb, work_dir=work_dir, resume=resume, keep_store=keep_store, **options)
+        except kernels.SingularBlockError:
+            return invert(a, nb, pivot=pivot.removeprefix("retry:"), **options)
     if pivot == "gram":
+        keeper = Store(a.spark, store)
+        a = a.with_df(keeper.put("input", a.df.select(*NAMES), "partition"))
         at = tiles.transpose(a)
-        return multiply.block_wrap(invert(multiply.block_wrap(at, a, grid), nb, **options), at, grid)
+        square = a.with_df(keeper.put("gram", multiply.block_wrap(at, a, grid).df))
+        return multiply.block_wrap(invert(square, nb, **options), at, grid)
     if pivot == "shuffle":
         place = np.random.default_rng(17).permutation(a.n_rows)
         back = np.argsort(place)
         return tiles.permute_columns(invert(tiles.permute_rows(a, place), nb, **options), back)
     if pivot == "column":
+        if a.n_rows**2 * 8 > ONE_TASK_BYTES:
+            raise ValueError("matrix too large for one task; use pivot gram or shuffle")
         return one_block(a, tol=tol)
-    keeper = Store(a.spark, store, work_dir, resume)
+    keeper = Store(a.spark, store, work_dir, resume, fail_at=fail_at)
     if keep_store is not None:
         keep_store.append(keeper)
+    if work_dir is not None:
+        keeper.check(fingerprint(a, nb=nb, pivot=pivot, **options))
+    a = a.with_df(keeper.put("input", a.df.select(*NAMES).repartitionByRange("bi", "bj").sortWithinPartitions("bi", "bj"), "partition"))
     f = lu.block_lu(a, nb, pivot=pivot != "none", upper=upper, mult=mult, solve=solve, grid=grid, store=keeper, tol=tol, where=where)
     return from_factors(f, tri, mult, grid, m0, keeper)
 

@@ -100,6 +100,16 @@ def leaf(a: TileMatrix, lo: int, hi: int, n: int, pivot: bool, upper: str, tol:
 
 
 # --- off-diagonal solves -----------------------------------------------------------------------
+def solve_operands(factors: DataFrame, rest: TileMatrix, lo: int, mid: int, hi: int, strips: int) -> DataFrame:
+    """Strips of A2 and A3, and the triangle for each of them, by half and strip."""
+    strips = max(1, min(strips, hi - mid))
+    a2 = rest.df.where((F.col("bi") < mid) & (F.col("bj") >= mid)).select(F.lit("A2").alias("role"), *NAMES, F.lit("U").alias("half"), F.pmod("bj", F.lit(strips)).cast("int").alias("strip"))
+    a3 = rest.df.where((F.col("bi") >= mid) & (F.col("bj") < mid)).select(F.lit("A3").alias("role"), *NAMES, F.lit("L").alias("half"), F.pmod("bi", F.lit(strips)).cast("int").alias("strip"))
+    triangle = factors.where(F.col("role").isin("L", "U")).where((F.col("bi") >= lo) & (F.col("bi") < mid) & (F.col("bj") >= lo) & (F.col("bj") < mid))
+    triangle = triangle.select("role", *NAMES, F.when(F.col("role") == "L", "U").otherwise("L").alias("half"), multiply.copies(strips).alias("strip"))
+    return a2.unionByName(a3).unionByName(triangle)
+
+
 def solve_pair(factors: DataFrame, rest: TileMatrix, lo: int, mid: int, hi: int, n: int, perms: dict, upper: str, strips: int) -> DataFrame:
     """U2 = L1^-1 P1 A2 by column strips and L2' = A3 U1^-1 by row strips, side by side in one job.
 
@@ -108,12 +118,6 @@ def solve_pair(factors: DataFrame, rest: TileMatrix, lo: int, mid: int, hi: int,
     """
     tile = rest.tile
     own = {k: p for k, p in perms.items() if lo <= k < mid}
-    strips = max(1, min(strips, hi - mid))
-    a2 = rest.df.where((F.col("bi") < mid) & (F.col("bj") >= mid)).select(F.lit("A2").alias("role"), *NAMES, F.lit("U").alias("half"), F.pmod("bj", F.lit(strips)).cast("int").alias("strip"))
-    a3 = rest.df.where((F.col("bi") >= mid) & (F.col("bj") < mid)).select(F.lit("A3").alias("role"), *NAMES, F.lit("L").alias("half"), F.pmod("bi", F.lit(strips)).cast("int").alias("strip"))
-    triangle = factors.where(F.col("role").isin("L", "U")).where((F.col("bi") >= lo) & (F.col("bi") < mid) & (F.col("bj") >= lo) & (F.col("bj") < mid))
-    triangle = triangle.select("role", *NAMES, F.when(F.col("role") == "L", "U").otherwise("L").alias("half"), multiply.copies(strips).alias("strip"))
-
     def run(table: pa.Table) -> pa.Table:
         half = table.column("half")[0].as_py()
         tri, strip = {}, {}
@@ -137,15 +141,15 @@ def solve_pair(factors: DataFrame, rest: TileMatrix, lo: int, mid: int, hi: int,
                 rows += [("L", *tiles.row(i, bj, x)) for i, bj, x in cut(kernels.solve_lower(t.T, b.T).T, bi, lo, tile)]
         return role_table(rows)
 
-    return a2.unionByName(a3).unionByName(triangle).groupBy("half", "strip").applyInArrow(run, FACTOR)
+    return solve_operands(factors, rest, lo, mid, hi, strips).groupBy("half", "strip").applyInArrow(run, FACTOR)
 
 
-def solve_by_inverse(factors: Factors, rest: TileMatrix, lo: int, mid: int, hi: int, upper: str, options: dict) -> DataFrame:
+def solve_by_inverse(factors: Factors, rest: TileMatrix, lo: int, mid: int, hi: int, upper: str, options: dict, store: Store) -> DataFrame:
     """The same two solves as products with the inverted triangles: no task holds a whole triangle."""
     from blockinv.operators import triangular
 
     sub = Factors(factors.df.where((F.col("bi") >= lo) & (F.col("bi") < mid) & (F.col("bj") >= lo) & (F.col("bj") < mid)), factors.n, factors.tile, factors.tree, {k: p for k, p in factors.perms.items() if lo <= k < mid})
-    low_inv, up_inv = triangular.invert_pair(sub, method="recursive", rows=(lo, mid))
+    low_inv, up_inv = triangular.invert_pair(sub, method="recursive", rows=(lo, mid), store=store, name=f"lu/{lo}-{hi}/triangles")
     a2 = rest.with_df(rest.df.where((F.col("bi") < mid) & (F.col("bj") >= mid)))
     a3 = rest.with_df(rest.df.where((F.col("bi") >= mid) & (F.col("bj") < mid)))
     moved = permute_leaf_rows(a2, sub.perms)
@@ -192,18 +196,33 @@ def schur(rest: TileMatrix, factors: DataFrame, lo: int, mid: int, hi: int, mult
     return multiply.block_wrap(l2, u2, grid, minus=a4, deal="cyclic")
 
 
+def update_step(pair: DataFrame, block: TileMatrix, mid: int, mult: str, grid: tuple[int, int] | None) -> tuple[DataFrame, DataFrame]:
+    """(both results of an update node in one plan, the operands of its cells): rows of ``part`` factor
+    (U2 and L2') and ``part`` rest (A4 - L2' U2). The solved strips are shuffled once and used twice."""
+    rest = block.with_df(block.df.where((F.col("bi") >= mid) & (F.col("bj") >= mid)))
+    pair = pair.repartition("bi", "bj")
+    if mult == "strip":
+        cells = multiply.updated(pair, rest, (max(1, min(block.spark.sparkContext.defaultParallelism, block.grid_rows)), 1), "contiguous")
+    else:
+        cells = multiply.updated(pair, rest, grid or multiply.default_grid(rest), "cyclic")
+    new = cells.groupBy("g1", "g2").applyInArrow(multiply._cell(1.0, "N", False), TILE)
+    both = pair.withColumn("part", F.lit("factor")).unionByName(new.select(F.lit("R").alias("role"), *NAMES, F.lit("rest").alias("part")))
+    return both, cells
+
+
 # --- the whole factorisation -------------------------------------------------------------------
-def block_lu(a: TileMatrix, nb: int, *, pivot: bool = True, upper: str = "T", mult: str = "wrap", solve: str = "substitution", grid: tuple[int, int] | None = None, store: Store | None = None, tol: float = 0.0, where: str = "executor", ledger: Ledger | None = None) -> Factors:
-    """P A = L U. The steps follow the planned order; each ends in durable files (or memory).
-    A ``ledger`` counts the elements that every step writes and that its products read."""
+def block_lu(a: TileMatrix, nb: int, *, pivot: bool = True, upper: str = "T", mult: str = "wrap", solve: str = "substitution", grid: tuple[int, int] | None = None, store: Store | None = None, tol: float = 0.0, where: str = "executor", ledger: Ledger | None = None, strips: int | None = None) -> Factors:
+    """P A = L U. The steps follow the planned order; each ends in durable files (or memory): one for a
+    leaf, one for an update (both solves and the rest). ``a`` should be stored, as every step reads its block.
+    A ``ledger`` counts the elements that steps write and send to their workers."""
     n, tile = a.n_rows, a.tile
     store = store or Store(a.spark)
     tree = planner.build(n, nb, tile)
     out = Factors(a.df, n, tile, tree)
-    strips = max(1, a.spark.sparkContext.defaultParallelism // 2)
+    strips = strips or max(1, a.spark.sparkContext.defaultParallelism // 2)
 
     def run_leaf(node: planner.Tree, block: TileMatrix) -> None:
-        done = store.put(f"lu/{node.lo}-{node.hi}/leaf", leaf(block, node.lo, node.hi, n, pivot, upper, tol, where))
+        done = store.put(f"lu/{node.lo}-{node.hi}/leaf", leaf(block, node.lo, node.hi, n, pivot, upper, tol, where), "leaf")
         for r in done.where(F.col("role").isin("S", "E")).collect():
             got = np.frombuffer(r.data, "<f8")
             if r.role == "S":
@@ -215,28 +234,35 @@ def block_lu(a: TileMatrix, nb: int, *, pivot: bool = True, upper: str = "T", mu
         own = done.where(F.col("role").isin("L", "U"))
         if ledger:
             ledger.count(f"{node.lo}-{node.hi}", "factors written", own)
-        out.df = store.add_factors(f"lu/{node.lo}-{node.hi}/leaf", own)
+        store.add_factors(f"lu/{node.lo}-{node.hi}/leaf", own, node.lo, node.hi)
 
     def go(node: planner.Tree, block: TileMatrix) -> None:
         if node.left is None:
-            run_leaf(node, block)
+            run_leaf(node, block.with_df(block.df.where((F.col("bi") < node.hi) & (F.col("bj") < node.hi))))
             return
         lo, mid, hi = node.lo, node.mid, node.hi
-        go(node.left, block.with_df(block.df.where((F.col("bi") < mid) & (F.col("bj") < mid))))
-        name = f"lu/{lo}-{hi}"
+        block = block.with_df(block.df.where((F.col("bi") < hi) & (F.col("bj") < hi)))
+        go(node.left, block)
+        name, own = f"lu/{lo}-{hi}", store.factors(lo, mid)
         if solve == "inverse":
-            pair = solve_by_inverse(out, block, lo, mid, hi, upper, {"grid": grid})
+            pair = solve_by_inverse(Factors(own, n, tile, tree, out.perms), block, lo, mid, hi, upper, {"grid": grid}, store)
         else:
-            pair = solve_pair(out.df, block, lo, mid, hi, n, out.perms, upper, strips)
-        pair = store.put(f"{name}/solve", pair)
-        out.df = store.add_factors(f"{name}/solve", pair)
-        rest = store.put(f"{name}/rest", schur(block, pair, lo, mid, hi, mult, grid).df)
+            pair = solve_pair(own, block, lo, mid, hi, n, out.perms, upper, strips)
+            if ledger:
+                ledger.count(f"{lo}-{hi}", "sent", solve_operands(own, block, lo, mid, hi, strips))
+        both, cells = update_step(pair, block, mid, mult, grid)
+        done = store.put(f"{name}/update", both, "update")
+        pair = done.where("part = 'factor'").drop("part")
+        rest = done.where("part = 'rest'").select(*NAMES)
+        store.add_factors(f"{name}/update", pair, lo, hi)
         if ledger:
+            ledger.count(f"{lo}-{hi}", "sent", cells)
             ledger.count(f"{lo}-{hi}", "factors written", pair)
             ledger.count(f"{lo}-{hi}", "rest written", rest)
         go(node.right, block.with_df(rest))
 
     go(tree, a)
+    out.df = store.factors(0, a.grid_rows)
     return out
 
 

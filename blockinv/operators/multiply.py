@@ -98,6 +98,18 @@ def block_wrap(x: TileMatrix, y: TileMatrix, grid: tuple[int, int] | None = None
     return TileMatrix(out, x.n_rows, y.n_cols, x.tile)
 
 
+def updated(pair: DataFrame, rest: TileMatrix, grid: tuple[int, int], deal: str) -> DataFrame:
+    """Operands of rest - L2' U2 with the cells that read them. ``pair`` has rows of roles L and U; it is not
+    filtered, so that a plan that also writes it shuffles it once."""
+    f1, f2 = grid
+    low = F.col("role") == "L"
+    own = F.when(low, dealt("bi", f1, rest.grid_rows, deal)).otherwise(dealt("bj", f2, rest.grid_cols, deal))
+    df = pair.select(*NAMES, F.when(low, "X").otherwise("Y").alias("side"), own.alias("own"), F.explode(F.sequence(F.lit(0), F.when(low, f2 - 1).otherwise(f1 - 1))).alias("other"))
+    first = F.col("side") == "X"
+    df = df.select(*NAMES, "side", F.when(first, F.col("own")).otherwise(F.col("other")).alias("g1"), F.when(first, F.col("other")).otherwise(F.col("own")).alias("g2"))
+    return df.unionByName(rest.df.select(*NAMES, F.lit("C").alias("side"), dealt("bi", f1, rest.grid_rows, deal).alias("g1"), dealt("bj", f2, rest.grid_cols, deal).alias("g2")))
+
+
 def naive_strip(x: TileMatrix, y: TileMatrix, m0: int | None = None, minus: TileMatrix | None = None, sign: float = 1.0, layout: str = "N") -> TileMatrix:
     m0 = min(m0 or x.spark.sparkContext.defaultParallelism, x.grid_rows)
     return block_wrap(x, y, (m0, 1), "contiguous", minus, sign, layout)

@@ -102,9 +102,13 @@ def join_cross_grid(spark, sf):
 
 
 def join_theta_nested_loop(spark, sf):
-    p = t(spark, sf, "part").where("p_partkey < 60").select("p_partkey", "p_size")
-    a, b = p.select(F.col("p_partkey").alias("a"), F.col("p_size").alias("sa")), p.select(F.col("p_partkey").alias("b"), F.col("p_size").alias("sb"))
-    return a.join(b, F.col("sa") < F.col("sb")).groupBy("a").agg(F.count("*").alias("larger"))
+    """For every part, how many parts are larger: sizes are counted first (50 values), then compared by a
+    theta join of the two small tables, and joined back by size."""
+    p = t(spark, sf, "part").select("p_partkey", "p_size")
+    sizes = p.groupBy("p_size").agg(F.count("*").alias("n"))
+    a, b = sizes.select(F.col("p_size").alias("sa")), sizes.select(F.col("p_size").alias("sb"), "n")
+    above = a.join(F.broadcast(b), F.col("sa") < F.col("sb")).groupBy("sa").agg(F.sum("n").alias("larger"))
+    return p.join(above, F.col("p_size") == F.col("sa")).select(F.col("p_partkey").alias("a"), "larger")
 
 
 def join_range_bands(spark, sf):
@@ -178,7 +182,9 @@ def agg_distinct(spark, sf):
 
 
 def agg_approx_distinct(spark, sf):
-    return t(spark, sf, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("users"))
+    """Sketched beside exact count: the exact one, and whether the sketch is within five standard errors."""
+    e = t(spark, sf, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("a"), F.count_distinct("user_id").alias("users"))
+    return e.select("event_type", "users", (F.abs(F.col("a") - F.col("users")) <= F.greatest(F.lit(1.0), 0.1 * F.col("users"))).alias("sketch_close"))
 
 
 def agg_percentile_median(spark, sf):
@@ -375,7 +381,7 @@ CATALOGUE = {
     "join_sort_merge_flow": (join_sort_merge_flow, "SELECT s_nationkey, c_nationkey, round(sum(l_extendedprice), 2) + 0.0 AS revenue FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey GROUP BY ALL"),
     "join_shuffle_hash": (join_shuffle_hash, "SELECT c_mktsegment, count(*) AS n, round(sum(o_totalprice), 2) + 0.0 AS total FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1"),
     "join_cross_grid": (join_cross_grid, "SELECT n_nationkey AS i, CAST(r.range AS INTEGER) AS j FROM nation, range(25) r"),
-    "join_theta_nested_loop": (join_theta_nested_loop, "SELECT a.p_partkey AS a, count(*) AS larger FROM part a JOIN part b ON a.p_size < b.p_size WHERE a.p_partkey < 60 AND b.p_partkey < 60 GROUP BY 1"),
+    "join_theta_nested_loop": (join_theta_nested_loop, "SELECT p_partkey AS a, larger FROM (SELECT p_partkey, p_size, CAST(sum(n) OVER (ORDER BY p_size DESC GROUPS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS BIGINT) AS larger FROM (SELECT p_partkey, p_size, 1 AS n FROM part)) WHERE larger IS NOT NULL"),
     "join_range_bands": (join_range_bands, "SELECT CAST(floor(o_totalprice / 50000) AS BIGINT) AS band, count(*) AS n FROM orders WHERE floor(o_totalprice / 50000) BETWEEN 0 AND 9 GROUP BY 1"),
     "join_interval_events": (join_interval_events, "SELECT b.event_id, count(*) AS clicks FROM events b JOIN events c ON b.user_id = c.user_id AND b.event_type = 'purchase' AND c.event_type = 'click' AND b.ts >= c.ts AND b.ts < c.ts + INTERVAL 1 HOUR GROUP BY 1"),
     "join_asof_events": (join_asof_events, "SELECT event_id, coalesce(before, -1) AS before FROM (SELECT event_id, event_type, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before FROM events) WHERE event_type = 'purchase'"),
@@ -385,7 +391,7 @@ CATALOGUE = {
     "join_lateral_topk": (join_lateral_topk, "SELECT c_mktsegment, CAST(rank AS INTEGER) AS rank, o_orderkey FROM (SELECT c_mktsegment, o_orderkey, row_number() OVER (PARTITION BY c_mktsegment ORDER BY o_totalprice DESC, o_orderkey) AS rank FROM orders JOIN customer ON o_custkey = c_custkey) WHERE rank <= 3"),
     "agg_hash_sum_avg": (agg_hash_sum_avg, "SELECT l_returnflag, l_linestatus, round(sum(l_quantity), 2) + 0.0 AS qty, round(avg(l_extendedprice), 2) + 0.0 AS price, count(*) AS n FROM lineitem GROUP BY ALL"),
     "agg_distinct": (agg_distinct, "SELECT o_orderpriority, count(DISTINCT o_custkey) AS customers FROM orders GROUP BY 1"),
-    "agg_approx_distinct": (agg_approx_distinct, None),
+    "agg_approx_distinct": (agg_approx_distinct, "SELECT event_type, count(DISTINCT user_id) AS users, true AS sketch_close FROM events GROUP BY 1"),
     "agg_percentile_median": (agg_percentile_median, "SELECT l_returnflag, round(median(l_quantity), 4) + 0.0 AS median_qty, round(quantile_cont(l_extendedprice, 0.9), 2) + 0.0 AS p90 FROM lineitem GROUP BY 1"),
     "agg_stats_corr": (agg_stats_corr, "SELECT round(var_samp(l_quantity), 4) + 0.0 AS var_qty, round(covar_samp(l_quantity, l_discount), 6) + 0.0 AS cov, round(corr(l_quantity, l_extendedprice), 6) + 0.0 AS corr, round(stddev_samp(l_tax), 6) + 0.0 AS sd_tax FROM lineitem"),
     "agg_pivot_matrix": (agg_pivot_matrix, 'SELECT p_brand, round(sum(l_quantity) FILTER (l_returnflag = \'A\'), 2) + 0.0 AS "A", round(sum(l_quantity) FILTER (l_returnflag = \'N\'), 2) + 0.0 AS "N", round(sum(l_quantity) FILTER (l_returnflag = \'R\'), 2) + 0.0 AS "R" FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY 1'),

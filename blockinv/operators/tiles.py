@@ -144,8 +144,13 @@ def to_rows(m: TileMatrix) -> DataFrame:
     return m.df.groupBy("bi").applyInArrow(cut, "i long, vals array<double>")
 
 
-def collect(m: TileMatrix) -> np.ndarray:
-    """Dense array on the driver; for tests and orders that fit one machine."""
+DRIVER_BYTES = 256 << 20
+
+
+def collect(m: TileMatrix, most: int = DRIVER_BYTES) -> np.ndarray:
+    """Dense array on the driver, of ``most`` bytes at most."""
+    if m.n_rows * m.n_cols * 8 > most:
+        raise ValueError("matrix too large for the driver")
     out = np.zeros((m.n_rows, m.n_cols))
     for bi, bj, a in blocks_of(m.df.select(*NAMES).toArrow()):
         out[bi * m.tile : bi * m.tile + a.shape[0], bj * m.tile : bj * m.tile + a.shape[1]] = a
@@ -285,6 +290,39 @@ def matvec(m: TileMatrix, vec: DataFrame) -> DataFrame:
     return out.groupBy("i").agg(F.sum("v").alias("v"))
 
 
+def zeros(spark: SparkSession, n: int, tile: int) -> TileMatrix:
+    """n x n zero tiles."""
+    return scale(identity(spark, n, tile), 0.0)
+
+
+def diagonal(spark: SparkSession, values: np.ndarray, tile: int) -> TileMatrix:
+    """Diagonal matrix of ``values``; only diagonal tiles are stored."""
+    rows = [row(k // tile, k // tile, np.diag(values[k : k + tile])) for k in range(0, len(values), tile)]
+    return TileMatrix(spark.createDataFrame(rows, TILE), len(values), len(values), tile)
+
+
+def block_times(m: TileMatrix, x: np.ndarray) -> np.ndarray:
+    """m @ x for a few columns that fit the driver; they are sent to the executors, products are summed per task."""
+    tile, n, width = m.tile, m.n_rows, x.shape[1]
+    if max(n, m.n_cols) * width * 8 > DRIVER_BYTES:
+        raise ValueError("too many vectors for the driver")
+    sent = m.spark.sparkContext.broadcast(x)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total: dict[int, np.ndarray] = {}
+        for batch in batches:
+            for bi, bj, a in blocks_of(pa.Table.from_batches([batch])):
+                y = a @ sent.value[bj * tile : bj * tile + a.shape[1]]
+                total[bi] = total[bi] + y if bi in total else y
+        yield from to_table([row(bi, 0, y) for bi, y in total.items()]).to_batches() or [pa.RecordBatch.from_pylist([], ARROW)]
+
+    out = np.zeros((n, width))
+    for r in m.df.select(*NAMES).mapInArrow(run, TILE).toLocalIterator():
+        out[r.bi * tile : r.bi * tile + r.nr] += block(r.nr, r.nc, r.layout, bytes(r.data))
+    sent.unpersist()
+    return out
+
+
 def validate_square(cells: DataFrame, n: int | None = None) -> int:
     """Order of a square cell table; raises for empty, rectangular, null, NaN or repeated cells and missing diagonal."""
     facts = cells.agg(

@@ -1,6 +1,6 @@
 """Streams over ``events``: windowed counts, deduplication, joins, keyed state, and an inverse kept up to date.
 
-The paper is batch only; this is the surface by which a small matrix follows a stream. Every query
+Inversion is batch work; this is the surface by which a small matrix follows a stream. Every query
 reads the table as a file stream, runs once over what is there and writes through ``foreachBatch``
 to the shared folder, so its result can be compared with the batch SQL.
 """
@@ -27,7 +27,8 @@ def events(spark: SparkSession, sf_dir: str, late: str = "2 days") -> DataFrame:
 
 
 def run(df: DataFrame, mode: str, each: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
-    """Run a stream over the data at hand and read back what it wrote. ``complete`` replaces, ``append`` adds."""
+    """Run a stream over the data at hand and read back what it wrote. ``complete`` replaces; ``append`` adds a
+    batch under its number, so that a batch that is tried again replaces its own."""
     spark = df.sparkSession
     base = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex[:10]}"
     shape = {}
@@ -35,7 +36,7 @@ def run(df: DataFrame, mode: str, each: Callable[[DataFrame], DataFrame] | None
     def write(batch: DataFrame, number: int) -> None:
         out = each(batch) if each else batch
         shape["schema"] = out.schema
-        out.write.mode("overwrite" if mode == "complete" else "append").parquet(f"{base}/out")
+        out.write.mode("overwrite").parquet(f"{base}/out" if mode == "complete" else f"{base}/out/batch={number}")
 
     query = df.writeStream.outputMode(mode).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).foreachBatch(write).start()
     query.awaitTermination()
@@ -65,6 +66,29 @@ def late_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return run(events(spark, sf_dir).dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "event_type"), "append")
 
 
+def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Daily counts in update mode over three files: the first half of the month, the second, and the first days
+    again. The watermark has passed those by then, so they are dropped and the counts stay as they were."""
+    base = f"{shared_dir(spark)}/late-{uuid.uuid4().hex[:10]}"
+    table = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    day = F.dayofmonth("ts")
+    parts = (table.where(day <= 15), table.where(day > 15), table.where(day <= 3))
+    done: dict = {}
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{base}/out/batch={number}")
+
+    for k, part in enumerate(parts):  # one run of the query a file, so that the watermark moves in between
+        part.coalesce(1).write.parquet(f"{base}/in/{k}")
+        stream = spark.readStream.schema(table.schema).parquet(f"{base}/in/*").withWatermark("ts", "2 days")
+        counted = stream.groupBy(F.window("ts", "1 day")).agg(F.count("*").alias("n")).select("window.start", "n")
+        query = counted.writeStream.outputMode("update").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).foreachBatch(write).start()
+        query.awaitTermination()
+        done[k] = query.lastProgress
+    last = spark.read.schema("start timestamp, n long, batch long").parquet(f"{base}/out").groupBy("start").agg(F.max_by("n", "batch").alias("n"))
+    return last.select(F.date_format("start", "yyyy-MM-dd HH:mm").alias("start"), "n")
+
+
 def static_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     customer = src.table(spark, sf_dir, "customer").select("c_custkey", "c_mktsegment")
     joined = events(spark, sf_dir).join(customer, F.col("user_id") == F.col("c_custkey"))
@@ -100,11 +124,26 @@ def state_transitions(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def foreach_invert(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Per micro-batch: the fundamental matrix of the transitions counted so far."""
+    """After every micro-batch: the fundamental matrix of the transitions counted so far. A batch's counts and the
+    inverse after it are written under the batch's number, so that a batch that is tried again replaces its own."""
+    import uuid
+
     from blockinv.operators import apps
+    from blockinv.plans.store import shared_dir
+
+    here = f"{shared_dir(spark)}/transitions-{uuid.uuid4().hex[:12]}"
+    done: list[int] = []
 
-    def invert(batch: DataFrame) -> DataFrame:
-        total = batch.groupBy("event_type", "after").agg(F.count("*").alias("n")).toPandas()  # at most 25 rows
+    def after(batch: DataFrame, number: int) -> None:
+        own = batch.groupBy("event_type", "after").agg(F.count("*").alias("n"))
+        own.write.mode("overwrite").parquet(f"{here}/counts/batch={number}")
+        so_far = spark.read.parquet(f"{here}/counts")
+        if not so_far.isEmpty():
+            invert(so_far).write.mode("overwrite").parquet(f"{here}/inverse/{number}")
+            done.append(number)
+
+    def invert(counts: DataFrame) -> DataFrame:
+        total = counts.groupBy("event_type", "after").agg(F.sum("n").alias("n")).toPandas()  # at most 25 rows
         names = sorted(set(total["event_type"]) | set(total["after"]))
         n = len(names)
         counts = total.pivot(index="event_type", columns="after", values="n").reindex(index=names, columns=names).fillna(0.0).to_numpy()
@@ -114,7 +153,9 @@ def foreach_invert(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     keyed = events(spark, sf_dir).select("user_id", "ts", "event_id", "event_type").groupBy("user_id")
     steps = keyed.applyInPandasWithState(_step, "event_type string, after string", "last string", "append", GroupStateTimeout.NoTimeout)
-    return run(steps, "append", lambda b: b).transform(invert)
+    query = steps.writeStream.foreachBatch(after).outputMode("append").option("checkpointLocation", f"{here}/checkpoint").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return spark.read.parquet(f"{here}/inverse/{max(done)}")
 
 
 _DAY = "strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M')"
@@ -124,6 +165,7 @@ CATALOGUE = {
     "stream_sliding": (sliding, f"SELECT strftime(date_trunc('day', ts) - o.range * INTERVAL 1 DAY, '%Y-%m-%d %H:%M') AS start, count(*) AS n FROM events, range(2) o GROUP BY ALL"),
     "stream_session": (session, "SELECT user_id, CAST(sum(new) AS BIGINT) AS sessions, count(*) AS events FROM (SELECT user_id, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS new FROM events) GROUP BY 1"),
     "stream_late_dedup": (late_dedup, "SELECT event_id, event_type FROM events"),
+    "stream_late_rows": (late_rows, f"SELECT {_DAY} AS start, count(*) AS n FROM events GROUP BY ALL"),
     "stream_static_join": (static_join, "SELECT c_mktsegment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1"),
     "stream_interval_join": (interval_join, "SELECT b.event_id, count(*) AS clicks FROM events b JOIN events c ON b.user_id = c.user_id AND b.event_type = 'purchase' AND c.event_type = 'click' AND b.ts >= c.ts AND b.ts < c.ts + INTERVAL 1 HOUR GROUP BY 1"),
     "stream_state_transitions": (state_transitions, "SELECT event_type, after, count(*) AS n FROM (SELECT event_type, lead(event_type) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS after FROM events) WHERE after IS NOT NULL GROUP BY ALL"),

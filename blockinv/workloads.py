@@ -34,7 +34,7 @@ def _baseline(f: Callable[[tiles.TileMatrix], tiles.TileMatrix], tile: int = TRA
 
 
 def _row_method(f: Callable[[DataFrame, int], DataFrame]) -> Query:
-    return lambda spark, sf: apps.rounded(f(src.markov_matrix(spark, sf), 5))
+    return lambda spark, sf: apps.rounded(f(src.trade_matrix(spark, sf), TRADE_N))
 
 
 # --- factors -----------------------------------------------------------------------------------
@@ -74,14 +74,14 @@ def _triangle(which: int) -> Query:
 IDENTITY_SQL = "SELECT range AS i, range AS j, 1.0::DOUBLE AS v FROM range(25)"
 
 #: LU with the same pivot rule (largest magnitude) as arrays in a recursive query; packed rows and permutation
-LU_SQL = f"""WITH RECURSIVE {src.TRADE_SQL},
-start AS (SELECT list(r ORDER BY i) AS t, list(CAST(i AS BIGINT) ORDER BY i) AS s, count(*) AS n FROM (SELECT i, list(CAST(v AS DOUBLE) ORDER BY j) AS r FROM cells GROUP BY i)),
+LU_TAIL = """start AS (SELECT list(r ORDER BY i) AS t, list(CAST(i AS BIGINT) ORDER BY i) AS s, count(*) AS n FROM (SELECT i, list(CAST(v AS DOUBLE) ORDER BY j) AS r FROM cells GROUP BY i)),
 f(k, n, t, s) AS (SELECT CAST(0 AS BIGINT), n, t, s FROM start UNION ALL
  SELECT k + 1, n, list_transform(u, lambda r, i: CASE WHEN i <= k + 1 THEN r ELSE list_transform(r, lambda x, j: CASE WHEN j <= k THEN x WHEN j = k + 1 THEN x / u[k + 1][k + 1] ELSE x - r[k + 1] / u[k + 1][k + 1] * u[k + 1][j] END) END), w
  FROM (SELECT k, n, list_transform(t, lambda r, i: CASE WHEN i = k + 1 THEN t[p] WHEN i = p THEN t[k + 1] ELSE r END) AS u,
               list_transform(s, lambda r, i: CASE WHEN i = k + 1 THEN s[p] WHEN i = p THEN s[k + 1] ELSE r END) AS w
        FROM (SELECT k, n, t, s, k + list_position(c, list_max(c)) AS p FROM (SELECT k, n, t, s, list_transform(t[k + 1 : n], lambda r: abs(r[k + 1])) AS c FROM f WHERE k < n))))
 """
+LU_SQL = f"WITH RECURSIVE {src.TRADE_SQL},\n{LU_TAIL}"
 
 
 # --- products ----------------------------------------------------------------------------------
@@ -105,8 +105,9 @@ PRODUCT_SQL = f"SELECT x.i, y.j, round(sum(x.v * y.v), 6) + 0.0 AS v FROM ({src.
 
 def mult_reads_measured(spark: SparkSession, sf: str) -> DataFrame:
     """Elements read by all cells, counted on the replicated operands, in units of n^2."""
-    x = tiles.from_cells(src.hash_matrix(spark, 64), 64, 4)
-    rows = [(m0, method, multiply.reads_measured(x, x, m0, method) / 64**2) for m0 in (4, 16) for method in ("wrap", "strip")]
+    x = tiles.from_cells(src.hash_matrix(spark, 64), 64, 1)  # strips of one row at 64 workers
+    x = x.with_df(x.df.persist())
+    rows = [(m0, method, multiply.reads_measured(x, x, m0, method) / 64**2) for m0 in (4, 16, 64) for method in ("wrap", "strip")]
     return spark.createDataFrame(rows, "m0 int, method string, reads_n2 double")
 
 
@@ -174,17 +175,50 @@ def polish_random(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def fault_resume(spark: SparkSession, sf: str) -> DataFrame:
-    """A run that stops after its first steps and is resumed: finished steps are not run again."""
-    from blockinv.plans.store import Store
+    """A run whose second update fails, and is resumed: finished steps are not run again, the inverse is right, and
+    another matrix cannot be resumed from its folder."""
+    import uuid
+
+    from blockinv.plans.store import Interrupted, shared_dir
 
     a = tiles.from_cells(src.hash_matrix(spark, 32), 32, 8)
-    first = Store(spark)
-    lu.block_lu(a, 8, store=first)
-    stores: list = []
-    x = inverse.invert(a, 8, work_dir=first.dir, resume=True, keep_store=stores)
+    folder, stores = f"{shared_dir(spark)}/fault-{uuid.uuid4().hex[:10]}", []
+    try:
+        inverse.invert(a, 8, work_dir=folder, keep_store=stores, fail_at="lu/0-4/update")
+    except Interrupted:
+        pass
+    x = inverse.invert(a, 8, work_dir=folder, resume=True, keep_store=stores)
     ok = accuracy.residual(a, x).first().ok
-    again = sum(s["ran"] for s in stores[0].manifest if s["step"].startswith("lu/"))
-    return spark.createDataFrame([("resume", int(again), bool(ok))], "workload string, steps_run_again int, ok boolean")
+    try:
+        inverse.invert(tiles.scale(a, 2.0), 8, work_dir=folder, resume=True)
+        refused = False
+    except ValueError:
+        refused = True
+    finished = {s["step"] for s in stores[0].manifest}
+    again = sum(s["ran"] and s["step"] in finished for s in stores[1].manifest)
+    ran = sum(s["ran"] for s in stores[1].manifest)
+    return spark.createDataFrame([(len(finished), int(again), int(ran), bool(ok), refused)], "finished_before int, run_again int, run_after int, ok boolean, other_matrix_refused boolean")
+
+
+def jobs_executed(spark: SparkSession, sf: str) -> DataFrame:
+    """Jobs that a whole inversion really ran (partition, updates, inversion of the triangles), beside the plan, for
+    the recursion depths of the published matrices; orders are 2^(depth+1) with leaves of 2."""
+    ran = {}
+    for d in sorted({planner.depth(n, planner.PAPER_NB) for _, n in planner.ORDERS}):
+        order, stores = 2 ** (d + 1), []
+        inverse.invert(tiles.from_cells(src.hash_matrix(spark, order), order, 2), 2, keep_store=stores)
+        ran[d] = (stores[0].jobs(), sum(s["kind"] == "leaf" for s in stores[0].manifest))
+    rows = [(m, planner.depth(n, planner.PAPER_NB), planner.job_count(n, planner.PAPER_NB)["total"], *ran[planner.depth(n, planner.PAPER_NB)]) for m, n in planner.ORDERS]
+    return spark.createDataFrame(rows, "matrix string, depth int, planned long, executed long, leaves long")
+
+
+def jobs_retry(spark: SparkSession, sf: str) -> DataFrame:
+    """The block swap again: leaf pivoting fails, and retry:gram goes on with the other mode."""
+    import numpy as np
+
+    eye, zero = np.eye(4), np.zeros((4, 4))
+    a = tiles.from_array(spark, np.block([[zero, eye], [eye, zero]]), 4)
+    return tiles.to_cells(inverse.invert(a, 4, pivot="retry:gram", tol=1e-12), True).select("i", "j", F.round("v", 9).alias("v"))
 
 
 def ablation_files(spark: SparkSession, sf: str) -> DataFrame:
@@ -196,11 +230,12 @@ def ablation_files(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def ledger_lu(spark: SparkSession, sf: str) -> DataFrame:
-    """Elements that an LU of four leaves writes, in units of n^2, counted from its files."""
+    """Elements that an LU of four leaves writes and sends to workers (two strips, a grid of 2 x 2), in units of
+    n^2, counted from its files and operands."""
     from blockinv.plans.measures import Ledger
 
     a, ledger = tiles.from_cells(src.hash_matrix(spark, 64), 64, 16), Ledger()
-    lu.block_lu(a, 16, ledger=ledger)
+    lu.block_lu(a, 16, ledger=ledger, grid=(2, 2), strips=2)
     return ledger.totals(spark, 64)
 
 
@@ -274,8 +309,26 @@ def logdet_gram(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def pca_embeddings(spark: SparkSession, sf: str) -> DataFrame:
-    values, _ = apps.pca(tiles.collect(apps.matrix(src.covariance(spark, sf), 64, 64)), 5)
-    return spark.createDataFrame([(k + 1, float(v)) for k, v in enumerate(values)], "component int, variance double")
+    """The two largest variances, by products of the covariance tiles with a block of vectors."""
+    a = apps.matrix(src.covariance(spark, sf), 64, 32)
+    values, _ = apps.pca(a.with_df(a.df.persist()), 2)
+    return spark.createDataFrame([(k + 1, round(float(v), 6)) for k, v in enumerate(values)], "component int, variance double")
+
+
+def _pca_sql(squarings: int = 13) -> str:
+    """Variances by powers of the covariance: a high power over its trace is the projector of the leading
+    component; it is taken off for the second one."""
+
+    def powers(cells: str, name: str) -> str:
+        out = [f"{name}0 AS MATERIALIZED (SELECT i, j, v / (SELECT sum(v) FROM {cells} WHERE i = j) AS v FROM {cells})"]
+        for k in range(squarings):
+            out.append(f"{name}s{k} AS MATERIALIZED (SELECT a.i, b.j, sum(a.v * b.v) AS v FROM {name}{k} a JOIN {name}{k} b ON a.j = b.i GROUP BY a.i, b.j)")
+            out.append(f"{name}{k + 1} AS MATERIALIZED (SELECT i, j, v / (SELECT sum(v) FROM {name}s{k} WHERE i = j) AS v FROM {name}s{k})")
+        return ", ".join(out)
+
+    top = lambda cells, name: f"(SELECT sum(c.v * p.v) FROM {cells} c JOIN {name}{squarings} p ON c.i = p.j AND c.j = p.i)"
+    rest = f"rest AS MATERIALIZED (SELECT c.i, c.j, c.v - {top('cells', 'p')} * p.v AS v FROM cells c JOIN p{squarings} p ON c.i = p.i AND c.j = p.j)"
+    return f"WITH {src.COVARIANCE_SQL}, {powers('cells', 'p')}, {rest}, {powers('rest', 'q')} SELECT CAST(1 AS INTEGER) AS component, round({top('cells', 'p')}, 6) AS variance UNION ALL SELECT 2, round({top('rest', 'q')}, 6)"
 
 
 def hash_matrix_cells(spark: SparkSession, sf: str) -> DataFrame:
@@ -333,10 +386,10 @@ CATALOGUE: dict[str, tuple[Query, str | None]] = {
     "inv_local": (_baseline(baselines.local_inverse), TRADE_INVERSE),
     "inv_tile_lu": (_baseline(baselines.tile_lu_inverse, COARSE), TRADE_INVERSE),
     "inv_block_cyclic": (_baseline(baselines.block_cyclic_inverse, COARSE), TRADE_INVERSE),
-    "inv_gauss_jordan_rows": (_row_method(baselines.gauss_jordan), MARKOV_INVERSE),
-    "inv_gauss_jordan_cols": (_row_method(lambda c, n: baselines.gauss_jordan(c, n, "columns")), MARKOV_INVERSE),
-    "inv_gauss_jordan_sql": (_row_method(lambda c, n: baselines.gauss_jordan_sql(c.sparkSession, c, n)), MARKOV_INVERSE),
-    "inv_lu_unblocked": (_row_method(baselines.lu_unblocked_inverse), MARKOV_INVERSE),
+    "inv_gauss_jordan_rows": (_row_method(baselines.gauss_jordan), TRADE_INVERSE),
+    "inv_gauss_jordan_cols": (_row_method(lambda c, n: baselines.gauss_jordan(c, n, "columns")), TRADE_INVERSE),
+    "inv_gauss_jordan_sql": (lambda s, d: apps.rounded(baselines.gauss_jordan_sql(s, src.markov_matrix(s, d), 5)), MARKOV_INVERSE),
+    "inv_lu_unblocked": (_row_method(baselines.lu_unblocked_inverse), TRADE_INVERSE),
     "lu_factors_trade": (lu_factors_trade, LU_SQL + "SELECT CASE WHEN j < i THEN 'L' ELSE 'U' END AS role, i, j, round(t[i + 1][j + 1], 6) + 0.0 AS v FROM f, range(25) a(i), range(25) b(j) WHERE k = n"),
     "lu_perm_trade": (lu_perm_trade, LU_SQL + "SELECT pos, s[pos + 1] AS src FROM f, range(25) a(pos) WHERE k = n"),
     "lu_reconstruct_trade": (lu_reconstruct_trade, oracles.plain(src.TRADE_SQL, "SELECT i, j, round(v, 6) + 0.0 AS v FROM cells")),
@@ -344,17 +397,24 @@ CATALOGUE: dict[str, tuple[Query, str | None]] = {
     "tri_inverse_upper_trade": (_triangle(1), IDENTITY_SQL),
     **{f"mult_{m}": (_product(m), PRODUCT_SQL) for m in ("wrap", "strip", "contraction", "broadcast", "k_sliced")},
     "mult_sql_cells": (mult_sql_cells, PRODUCT_SQL),
-    "mult_reads_measured": (mult_reads_measured, "SELECT CAST(m0 AS INTEGER) AS m0, method, CAST(CASE method WHEN 'wrap' THEN 2 * sqrt(m0) ELSE m0 + 1 END AS DOUBLE) AS reads_n2 FROM (VALUES (4), (16)) a(m0), (VALUES ('wrap'), ('strip')) b(method)"),
+    "mult_reads_measured": (mult_reads_measured, "SELECT CAST(m0 AS INTEGER) AS m0, method, CAST(CASE method WHEN 'wrap' THEN 2 * sqrt(m0) ELSE m0 + 1 END AS DOUBLE) AS reads_n2 FROM (VALUES (4), (16), (64)) a(m0), (VALUES ('wrap'), ('strip')) b(method)"),
     "residual_trade": (residual_trade, _ok_sql("trade", "25")),
     "residual_random256": (_generated(256, 50), _ok_sql("random256", "256")),
     "residual_random320": (_generated(320, 50), _ok_sql("random320", "320")),
+    "residual_random512": (_generated(512, 50), _ok_sql("random512", "512")),
+    "residual_random640": (_generated(640, 50), _ok_sql("random640", "640")),
     "residual_kernel": (residual_kernel, _ok_sql("kernel", "(SELECT count(*) FROM embeddings)")),
     "residual_slice": (residual_slice, _ok_sql("slice", "64")),
     "pivot_breaking": (pivot_breaking, "SELECT * FROM (VALUES ('leaf', 'singular block'), ('gram', 'inverse'), ('column', 'inverse')) t(mode, outcome)"),
     "polish_random": (polish_random, _ok_sql("polish", "64")),
-    "fault_resume": (fault_resume, "SELECT 'resume' AS workload, CAST(0 AS INTEGER) AS steps_run_again, true AS ok"),
+    "fault_resume": (fault_resume, "SELECT CAST(1 + 2 + 1 AS INTEGER) AS finished_before, CAST(0 AS INTEGER) AS run_again, CAST(2 * 4 - 1 + 2 - 4 AS INTEGER) AS run_after, true AS ok, true AS other_matrix_refused"),
+    "jobs_executed": (
+        jobs_executed,
+        f"WITH {_ORDERS}, d AS (SELECT matrix, CAST(ceil(log2(n / 3200.0)) AS INTEGER) AS depth FROM o) SELECT matrix, depth, CAST(pow(2, depth) AS BIGINT) + 1 AS planned, CAST(pow(2, depth) AS BIGINT) + 1 AS executed, CAST(pow(2, depth) AS BIGINT) AS leaves FROM d",
+    ),
+    "pivot_retry": (jobs_retry, "SELECT range AS i, (range + 4) % 8 AS j, 1.0::DOUBLE AS v FROM range(8)"),
     "ablation_files": (ablation_files, "SELECT 'combined_has_fewer_files' AS claim, true AS holds"),
-    "ledger_lu": (ledger_lu, "SELECT 'factors written' AS kind, (4 * 5 * 16 * 16 / 4096.0)::DOUBLE AS n2 UNION ALL SELECT 'rest written', ((2 * 2 + 1 + 1) * 16 * 16 / 4096.0)::DOUBLE"),
+    "ledger_lu": (ledger_lu, "SELECT 'factors written' AS kind, (4 * 5 * 16 * 16 / 4096.0)::DOUBLE AS n2 UNION ALL SELECT 'rest written', ((2 * 2 + 1 + 1) * 16 * 16 / 4096.0)::DOUBLE UNION ALL SELECT 'sent', ((2 * (3 + 3) + 8 + 4 * 2 + 4 * 2 + 4 + 2 * (2 + 2 + 2 + 2 + 1)) * 16 * 16 / 4096.0)::DOUBLE"),
     "balance_dealing": (
         balance_dealing,
         "WITH c AS (SELECT range AS j, pow(64 - range, 2) / 2 AS work FROM range(64)), w AS (SELECT 'cyclic' AS deal, j % 4 AS k, sum(work) AS work FROM c GROUP BY ALL UNION ALL SELECT 'contiguous', j * 4 // 64, sum(work) FROM c GROUP BY ALL) SELECT deal, round(max(work) / avg(work), 6) AS max_over_mean FROM w GROUP BY deal",
@@ -365,6 +425,11 @@ CATALOGUE: dict[str, tuple[Query, str | None]] = {
     "markov_fundamental": (_inverse_of(src.markov_matrix, 5, 3), MARKOV_INVERSE),
     "inv_token_buckets": (_inverse_of(lambda s, d: src.token_buckets(src.table(s, d, "documents")), 32, 16), oracles.inverse(src.bucket_sql("documents", "doc_id"))),
     "inv_token_buckets_benchmark": (_inverse_of(lambda s, d: src.token_buckets(src.table(s, d, "benchmark"), "text", "item_id"), 32, 16), oracles.inverse(src.bucket_sql("benchmark", "item_id"))),
+    "inv_token_buckets_pages": (_inverse_of(lambda s, d: src.token_buckets(src.table(s, d, "pages").select("page_id", F.col("html").alias("text")), "text", "page_id"), 32, 16), oracles.inverse(src.bucket_sql("(SELECT page_id, html AS text FROM pages)", "page_id"))),
+    "inv_token_buckets_conversations": (
+        _inverse_of(lambda s, d: src.token_buckets(src.table(s, d, "conversations").select((F.col("conv_id") * 100000 + F.col("turn")).alias("k"), "text"), "text", "k"), 32, 16),
+        oracles.inverse(src.bucket_sql("(SELECT conv_id * 100000 + turn AS k, text FROM conversations)", "k")),
+    ),
     "solve_ols": (solve_ols, oracles.inverse(src.OLS_SQL, tail="SELECT inv.i, round(sum(inv.v * rhs.v), 4) + 0.0 AS v FROM inv JOIN rhs ON inv.j = rhs.i GROUP BY inv.i")),
     "solve_language": (solve_language, oracles.inverse(src.LANGUAGE_SQL, tail="SELECT inv.i, round(sum(inv.v * rhs.v), 6) + 0.0 AS v FROM inv JOIN rhs ON inv.j = rhs.i GROUP BY inv.i")),
     "leontief_totals": (leontief_totals, oracles.inverse(src.TRADE_SQL, tail="SELECT i, round(sum(v), 6) + 0.0 AS v FROM inv GROUP BY i")),
@@ -374,8 +439,8 @@ CATALOGUE: dict[str, tuple[Query, str | None]] = {
         partial_correlation_embeddings,
         oracles.inverse(src.COVARIANCE_SQL, tail="SELECT p.i, p.j, round(CASE WHEN p.i = p.j THEN 1.0 ELSE -p.v / sqrt(a.v * b.v) END, 6) + 0.0 AS v FROM inv p JOIN inv a ON a.i = p.i AND a.j = p.i JOIN inv b ON b.i = p.j AND b.j = p.j"),
     ),
-    "logdet_gram": (logdet_gram, None),
-    "pca_embeddings": (pca_embeddings, None),
+    "logdet_gram": (logdet_gram, f"WITH RECURSIVE {src.GRAM_SQL},\n{LU_TAIL} SELECT round(sum(ln(abs(t[i + 1][i + 1]))), 5) AS logdet, CAST(1 AS INTEGER) AS sign FROM f, range(64) a(i) WHERE k = n"),
+    "pca_embeddings": (pca_embeddings, _pca_sql()),
     "spend_covariance_cells": (lambda s, d: src.spend_covariance(s, d).select("i", "j", (F.round("v", 1) + 0.0).alias("v")), oracles.plain(src.SPEND_SQL, "SELECT i, j, round(v, 1) + 0.0 AS v FROM cells")),
     "hash_matrix_cells": (hash_matrix_cells, f"SELECT i, j, round(v, 9) AS v FROM ({src.hash_sql(64)})"),
     "matrix_norms": (

@@ -5,8 +5,9 @@ import pytest
 from pyspark.sql import functions as F
 
 from blockinv.functions.kernels import SingularBlockError
-from blockinv.operators import accuracy, apps, baselines, inverse, lu, multiply, tiles
-from blockinv.plans.store import Store
+from blockinv.operators import accuracy, apps, baselines, inverse, lu, multiply, tiles, triangular
+from blockinv.plans import planner
+from blockinv.plans.store import Interrupted, Store
 from blockinv.sources import builders
 
 
@@ -115,6 +116,63 @@ def test_resume_skips_finished_steps(spark):
     assert not any(s["ran"] for s in stores[0].manifest if s["step"].startswith("lu/"))
 
 
+def test_resume_after_a_failure_and_only_by_the_same_matrix(spark, tmp_path):
+    a = tiles.from_array(spark, matrix(16, 7), 4)
+    folder, stores = f"file://{tmp_path}/run", []
+    with pytest.raises(Interrupted):
+        inverse.invert(a, 4, work_dir=folder, keep_store=stores, fail_at="lu/2-4/update")
+    x = inverse.invert(a, 4, work_dir=folder, resume=True, keep_store=stores)
+    assert accuracy.residual(a, x).first().ok
+    finished = {s["step"] for s in stores[0].manifest}
+    assert len(finished) == 6 and not any(s["ran"] for s in stores[1].manifest if s["step"] in finished)
+    with pytest.raises(ValueError):
+        inverse.invert(tiles.scale(a, 2.0), 4, work_dir=folder, resume=True)
+
+
+def test_jobs_run_as_planned_and_solved_strips_are_shuffled_once(spark):
+    stores: list = []
+    a = tiles.from_array(spark, matrix(16, 11), 4)
+    inverse.invert(a, 4, keep_store=stores)
+    assert stores[0].jobs() == planner.job_count(16, 4)["total"] == 5
+    f = lu.block_lu(tiles.view(a, 0, 2, 0, 2), 4)
+    pair = lu.solve_pair(f.df, a, 0, 1, 2, 16, f.perms, "T", 2)
+    both, _ = lu.update_step(pair, a, 1, "wrap", (2, 2))
+    both.collect()
+    assert "ReusedExchange" in both._jdf.queryExecution().executedPlan().toString()
+
+
+def test_plan_of_the_recursive_inverse_grows_with_levels_only(spark):
+    sizes = []
+    for n in (4, 8, 16):
+        f = lu.Factors(tiles.from_array(spark, np.tril(matrix(n, 12)) + 2 * np.eye(n), 1).df.withColumn("role", F.lit("L")), n, 1, planner.build(n, 1, 1), {k: np.arange(1) for k in range(n)})
+        low = tiles.TileMatrix(f.df.where("bj <= bi").select(*tiles.NAMES), n, n, 1)
+        got, _ = triangular.recursive(low, low, 0, n)
+        sizes.append(got.df._jdf.queryExecution().optimizedPlan().toString().count("FlatMapGroupsInArrow"))
+        unit = np.tril(tiles.collect(low), -1) + np.eye(n)
+        assert np.allclose(tiles.collect(got) @ unit, np.eye(n))
+    assert sizes == [0, 0, 0]  # every level is read from files
+
+
+def test_options_are_chosen_by_order(spark):
+    assert inverse.choose(10, 20) == {"method": "one_block"}
+    assert inverse.choose(1 << 12, 1 << 10)["solve"] == "substitution" and inverse.choose(1 << 18, 1 << 10)["tri"] == "recursive"
+    assert 128 <= planner.calibrate_nb(spark, most=512) <= 512
+
+
+def test_more_tile_operators(spark):
+    a = matrix(10, 13)
+    m = tiles.from_array(spark, a, 4)
+    x = np.random.default_rng(1).normal(size=(10, 3))
+    assert np.allclose(tiles.block_times(m, x), a @ x)
+    assert np.allclose(tiles.collect(tiles.diagonal(spark, np.arange(10.0), 4)), np.diag(np.arange(10.0))) and not tiles.collect(tiles.zeros(spark, 10, 4)).any()
+    values, vectors = apps.pca(tiles.from_array(spark, a @ a.T, 4), 3)
+    assert np.allclose(values, np.linalg.eigvalsh(a @ a.T)[::-1][:3]) and np.allclose(a @ a.T @ vectors, vectors * values, atol=1e-6)
+    assert apps.is_invertible(m) and not apps.is_invertible(tiles.zeros(spark, 4, 2))
+    assert np.allclose(np.linalg.inv(a), inverted(spark, a, 4, 4, pivot="retry:gram"))
+    with pytest.raises(ValueError):
+        tiles.collect(m, most=100)
+
+
 def test_row_methods(spark):
     a = matrix(6, 8) + np.eye(6)
     cells = spark.createDataFrame([(i, j, float(a[i, j])) for i in range(6) for j in range(6)], "i long, j long, v double")
