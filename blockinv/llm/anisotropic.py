@@ -89,8 +89,7 @@ def _cell(books: np.ndarray, width: int, k: int, rerank: int):
             own = left.column("vec_id").to_numpy()
             x = common.padded(left.column("embedding"), width)
             norm = np.sqrt((x * x).sum(axis=1))
-            codes = np.concatenate([choose(split(x[a : a + 8192] / norm[a : a + 8192, None]), books, None, ETA, 2) for a in range(0, len(x), 8192)])
-            two = np.ascontiguousarray((codes[:, 0::2] * CENTRES + codes[:, 1::2]).T.astype(np.uint8))
+            two = np.ascontiguousarray(np.frombuffer(b"".join(left.column("code").to_pylist()), np.uint8).reshape(len(x), -1).T)
             y = common.padded(right.column("embedding"), width)
             size = np.sqrt((y * y).sum(axis=1))
             for q, v, z in zip(right.column("vec_id").to_numpy(), y, size):
@@ -99,8 +98,8 @@ def _cell(books: np.ndarray, width: int, k: int, rerank: int):
                 near = joined[0][two[0]]
                 for t, c in zip(joined[1:], two[1:]):
                     near += t[c]
-                m = min(rerank + 1, len(near))
-                at = np.argpartition(-near, m - 1)[:m]
+                m = min(max(rerank, k) + 1, len(near))
+                at = np.flatnonzero(near >= np.partition(near, len(near) - m)[len(near) - m])  # with all that tie with the last
                 at = at[own[at] != q]
                 exact = (x[at] * v).sum(axis=1) / (norm[at] * z)
                 at, exact = (a[maxscore.best(exact, own[at], k)] for a in (at, exact))
@@ -113,6 +112,22 @@ def _cell(books: np.ndarray, width: int, k: int, rerank: int):
     return run
 
 
+def _coded(books: np.ndarray, width: int):
+    """Rows with their codes, two of four bits a byte; each row is coded once, however many cells read it."""
+
+    def run(batches):
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            x = common.padded(batch.column("embedding"), width)
+            norm = np.sqrt((x * x).sum(axis=1))
+            codes = np.concatenate([choose(split(x[a : a + 8192] / norm[a : a + 8192, None]), books, None, ETA, 2) for a in range(0, len(x), 8192)])
+            two = (codes[:, 0::2] * CENTRES + codes[:, 1::2]).astype(np.uint8)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([t.tobytes() for t in two], pa.binary())], [*batch.schema.names, "code"])
+
+    return run
+
+
 def nearest(vectors: DataFrame, queries: DataFrame, k: int = TOP, rerank: int = RERANK, sample: int = SAMPLE) -> DataFrame:
     """(query_id, rank, vec_id, score): score is the cosine on the original vectors."""
     fine = common.finite_vector("embedding") & F.exists("embedding", lambda v: v != 0) & F.col("vec_id").isNotNull()
@@ -123,7 +138,8 @@ def nearest(vectors: DataFrame, queries: DataFrame, k: int = TOP, rerank: int =
         return vectors.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score double")
     x = common.padded(rows.column(0), width)
     books = fit(split(x / np.sqrt((x * x).sum(axis=1))[:, None]))
-    return grid.search(clean[0], clean[1], _cell(books, width, k, rerank), k, "double")
+    coded = clean[0].mapInArrow(_coded(books, width), f"vec_id long, embedding {clean[0].schema['embedding'].dataType.simpleString()}, code binary")
+    return grid.search(coded, clean[1], _cell(books, width, k, rerank), k, "double")
 
 
 def op9_anisotropic_ann(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -162,10 +162,10 @@ def blocks_for(rows: int, per_block: int, least: int = 1) -> int:
 
 
 def finite_vector(column: str) -> Column:
-    """True for vectors that are not null, not empty and hold only finite numbers."""
+    """True for vectors that are not null and hold only finite numbers (an empty one does)."""
     inf = F.lit(float("inf"))
     fine = F.forall(column, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < inf))
-    return F.col(column).isNotNull() & (F.size(column) > 0) & F.coalesce(fine, F.lit(False))
+    return F.col(column).isNotNull() & F.coalesce(fine, F.lit(False))
 
 
 def padded(column: pa.Array, width: int, dtype=np.float64) -> np.ndarray:

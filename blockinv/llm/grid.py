@@ -16,16 +16,15 @@ from pyspark.sql.window import Window
 
 from blockinv.llm import common
 
-SHARD = 1 << 17
+SHARD = 1 << 14
 BLOCK = 1 << 15
 RESULT = "query_id long, vec_id long, score {kind}"
 
 
 def search(vectors: DataFrame, queries: DataFrame, cell: Callable[[pa.Table, pa.Table], pa.Table], k: int, kind: str) -> DataFrame:
     """``cell`` gives the best rows of each query in a cell; their merge gives (query_id, rank, vec_id, score)."""
-    spark = vectors.sparkSession
     n, q = vectors.count(), queries.count()
-    shards = common.blocks_for(n, SHARD, min(spark.sparkContext.defaultParallelism, common.blocks_for(n, 512)))
+    shards = common.blocks_for(n, SHARD)  # by the data alone, so that an approximate cell answers alike on any cluster
     blocks = common.blocks_for(q, BLOCK)
     every = lambda m: F.explode(F.sequence(F.lit(0), F.lit(m - 1)))
     left = vectors.withColumn("s", F.pmod(F.xxhash64("vec_id"), F.lit(shards)).cast("int")).withColumn("b", every(blocks))

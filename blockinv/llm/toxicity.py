@@ -46,8 +46,8 @@ DROPPED = ".-_*~^'`, ​­"
 LETTERS = "abcdefghijklmnopqrstuvwxyz"
 N = 31  # 0 word end, 1..26 letters, 27..30 other letters by code point
 EDGE = "\"“”„«»()[]{}<>.,;:!?…|"
-SINGLE = re.compile(r"(?<!\S)(?:[^\W\d_][ ]){3,}[^\W\d_](?!\S)")
-SPACED = re.compile(r"\w \w \w \w(?!\S)")
+SINGLE = re.compile(r"(?<!\S)(?=[^\W\d_]|\S +[^\W\d_])(?:[^\W\d_] +|[0-9@$!|+(€£] +){3,}(?:[^\W\d_]|[0-9@$!|+(€£])(?!\S)")  # starts with a letter in the first two
+SPACED = re.compile(r"\S +\S +\S +\S(?!\S)")
 TRIPLE = re.compile(r"([^\W\d_])\1\1")
 MIXED = re.compile(r"[^\W\d_][0-9@$!|+(€£ø.\-_*~^'`​­]+[^\W\d_]|^[0-9@$|+(€£][^\W\d_]{2,}|[^\W\d_]{2,}[0-9@$|+€£]$")
 
@@ -137,7 +137,7 @@ class Decoder:
                         key, new = (a, b, last), cost + 0.5 + price
                         if key not in nxt or new < nxt[key][0]:
                             nxt[key] = (new, path)
-            states = dict(sorted(nxt.items(), key=lambda x: x[1][0])[:24]) or states
+            states = nxt or states  # all of them: a few readings a character, three symbols of memory
         cost, path = min((cost - lm[a][b][0], i, path) for i, ((a, b, _), (cost, path)) in enumerate(states.items()))[::2]
         out = []
         while path:
@@ -154,7 +154,7 @@ class Decoder:
         plain = chunk.strip(EDGE)
         if plain.isalpha():
             return [self.decode(plain) if TRIPLE.search(plain) else plain]
-        if len(chunk) <= 64 and MIXED.search(chunk):
+        if MIXED.search(chunk):
             return [self.decode(chunk.strip(EDGE.replace("!", "").replace("|", "").replace("(", ""))), *([plain] if plain else [])]
         return [plain] if plain else []
 

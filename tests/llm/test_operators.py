@@ -190,6 +190,55 @@ def test_decoder_restores_disguises():
     assert d.restore("Plain words, 1984!") == ["plain", "words", "1984"]
 
 
+def test_decoder_equals_the_exhaustive_lattice():
+    """The decoder's reading is the cheapest of all paths through the lattice, found by trying them all."""
+    from itertools import product
+
+    rng = np.random.default_rng(3)
+    text = " ".join("".join(rng.choice(list("aeilostgb"), rng.integers(2, 7))) for _ in range(400))
+    c = toxicity.letter_codes(text)
+    counts = np.zeros((toxicity.N,) * 3)
+    np.add.at(counts, (c[:-2], c[1:-1], c[2:]), 1)
+    model = toxicity.language_model(counts)
+    d = toxicity.Decoder(model)
+
+    def paths(token):
+        for choice in product(*[[*d.options(x), *(("=", price + 0.5) for letter, price in d.options(x) if letter for _ in [0])] for x in token]):
+            yield choice
+
+    def cost(token, choice):
+        a = b = 0
+        last, total, word = "", 0.0, ""
+        for x, (letter, price) in zip(token, choice):
+            if letter == "":
+                total += price
+            elif letter == "=":  # a repeat read as nothing
+                if last not in [z for z, p in d.options(x) if z and abs(p + 0.5 - price) < 1e-12]:
+                    return None
+                total += price
+            else:
+                s = toxicity.symbol(letter)
+                total += price - model[a][b][s]
+                a, b, last, word = b, s, letter, word + letter
+        return total - model[a][b][0], word
+
+    for token in ("s1tt", "b0o0t", "1|l1", "g.0.a", "5t.i1l", "@@bs", "l1!1e"):
+        found = [x for x in (cost(token, p) for p in paths(token)) if x]
+        best = min(x[0] for x in found)
+        assert d.decode(token) in {w for x, w in found if x < best + 1e-9}
+
+
+def test_long_and_spaced_disguises_are_read():
+    text = "the stupid idiot was stupid and the idiot is an idiot stupid " * 50
+    c = toxicity.letter_codes(text)
+    counts = np.zeros((toxicity.N,) * 3)
+    np.add.at(counts, (c[:-2], c[1:-1], c[2:]), 1)
+    d = toxicity.Decoder(toxicity.language_model(counts))
+    assert d.restore("s t u p 1 d")[0] == "stupid" and d.restore("s  t  u  p  i  d")[0] == "stupid"
+    assert d.restore("1 2 3 4 5") == ["1", "2", "3", "4", "5"]
+    assert d.restore("." * 40 + ".".join("stupid") + "." * 40)[0] == "stupid"
+
+
 # --- 4, 8 --------------------------------------------------------------------------------------
 def expected_ids():
     t = tokens.encoder(tokens.default_path()).tokenizer
@@ -500,6 +549,22 @@ def test_anisotropic_recall_and_scores(spark):
     assert anisotropic.nearest(df.limit(0), df.limit(0)).count() == 0
 
 
+def test_anisotropic_ties_and_repeated_rows(spark):
+    """More equal vectors than are reranked: the smaller ids win; repeated rows and empty vectors are no trouble."""
+    rng = np.random.default_rng(2)
+    same = [1.0, 2.0, 3.0, 4.0]
+    rows = [(k, same) for k in range(200)] + [(1000 + k, [float(v) for v in rng.normal(size=4)]) for k in range(50)] + [(5000, same), (5000, same), (6000, []), (6001, None)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(3)
+    got = anisotropic.nearest(df, df.where("vec_id in (0, 150)"), 5, rerank=16).collect()
+    assert {r.query_id: [x.vec_id for x in sorted((x for x in got if x.query_id == r.query_id), key=lambda x: x["rank"])] for r in got} == {0: [1, 2, 3, 4, 5], 150: [0, 1, 2, 3, 4]}
+
+
+def test_maxscore_counts_empty_vectors(spark):
+    df = spark.createDataFrame([(0, [1.0, 1.0]), (1, [-1.0, -1.0]), (2, []), (3, None), (4, [float("nan"), 1.0])], "vec_id long, embedding array<double>")
+    got = {(r.query_id, r["rank"]): (r.vec_id, r.score) for r in maxscore.top_k(df, df.where("vec_id = 0")).collect()}
+    assert got == {(0, 1): (2, 0), (0, 2): (1, -2 * 1024 * 1024)}
+
+
 def test_anisotropic_codes_lower_the_parallel_error():
     rng = np.random.default_rng(4)
     x = rng.normal(size=(3000, 16))
