@@ -80,7 +80,7 @@ def grams(text: np.ndarray) -> np.ndarray:
     gram = word * np.uint64(0xD6E8FEB86659FD93)
     for k in range(8, GRAM, 8):
         gram ^= gram >> np.uint64(31)
-        gram[: len(text) - k] ^= word[k:]
+        gram[: max(0, len(text) - k)] ^= word[k:]
         gram *= np.uint64(0xD6E8FEB86659FD93)
     return mixed(gram)
 

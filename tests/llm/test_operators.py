@@ -625,6 +625,19 @@ def test_cover_sorting_finds_owners_of_equal_windows():
     assert suffix.window_owners(text, start, low).tolist() == [best[text[s : s + 50].tobytes()] for s in start]
 
 
+@pytest.mark.parametrize("over", [0, 1, 8, 20, 49, 60])
+def test_fragments_do_not_depend_on_the_chunks(over, monkeypatch):
+    text = np.random.default_rng(over).integers(97, 100, 2 * suffix.CHUNK + over).astype(np.uint8)
+    sizes = np.array([100, 10, 0, 5000, len(text) - 5110])
+    f = suffix.Fragments(text, sizes)
+    monkeypatch.setattr(suffix, "CHUNK", 60_000)
+    g = suffix.Fragments(text, sizes)
+    assert all((getattr(f, c) == getattr(g, c)).all() for c in ("first", "last", "hash", "doc"))
+    starts = np.concatenate([np.arange(a, b + 1) for a, b in zip(f.first, f.last)])
+    ends = np.cumsum(sizes)
+    assert starts.tolist() == [k for s, e in zip(ends - sizes, ends) for k in range(s, e - suffix.LENGTH + 1)]
+
+
 def test_classes_of_fragments_are_their_bytes():
     rng = np.random.default_rng(9)
     base = [rng.integers(97, 99, 76).astype(np.uint8) for _ in range(6)]
