@@ -663,3 +663,27 @@ def test_suffix_stage_keeps_columns(spark, docs):
     assert out.columns == docs.columns and out.count() == docs.count()
     rows = {(r.doc_id, r._id): r for r in out.collect()}
     assert rows[2, "b"].text == "" and rows[2, "b"].n_chars == 0 and rows[1, "a"].text == corpus()[0][1]
+
+
+def test_early_rejection_of_passages_loses_no_link():
+    rng = np.random.default_rng(11)
+    seen = [0, 0]
+    for k in range(400):
+        x = rng.permutation(1000)[:60].astype(np.uint32)
+        y = x.copy()
+        for p in rng.choice(60, int(rng.integers(1, 4)), replace=False):
+            y[p : p + 5] = 1000 + rng.permutation(1000)[: len(y[p : p + 5])]
+        if k % 3 == 0:  # another order
+            y = np.roll(y, int(rng.integers(1, 30)))
+        y = y[int(rng.integers(0, 12)) :]
+        total = np.zeros((len(x) + 1, len(y) + 1), int)
+        total[1:, 1:] = (x[:, None] == y[None]).cumsum(0).cumsum(1)
+        a, b = np.array([(a, b) for a in range(len(x)) for b in range(a + passages.WIDTH, len(x) + 1)]).T[:, :, None]
+        c, d = np.array([(c, d) for c in range(len(y)) for d in range(c + passages.OTHER, len(y) + 1)]).T
+        both = total[b, d] - total[a, d] - total[b, c] + total[a, c]
+        linked = bool((both >= passages.SIMILAR * (b - a + d - c - both)).any())
+        hits, back = np.isin(x, y), np.isin(y, x)
+        assert passages.can_link(x, y, hits, back) or not linked
+        assert linked or not passages.verified(x, y)
+        seen[linked] += 1
+    assert min(seen) > 20
