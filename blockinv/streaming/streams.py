@@ -40,7 +40,7 @@ def run(df: DataFrame, mode: str, each: Callable[[DataFrame], DataFrame] | None
 
     query = df.writeStream.outputMode(mode).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).foreachBatch(write).start()
     query.awaitTermination()
-    return spark.read.schema(shape["schema"]).parquet(f"{base}/out")
+    return spark.read.schema(shape["schema"]).parquet(f"{base}/out").select(shape["schema"].names)  # without the folders' number
 
 
 def _flat(df: DataFrame, *columns: str) -> DataFrame:
