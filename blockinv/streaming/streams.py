@@ -104,13 +104,13 @@ def interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _step(key, frames, state):
+    """Spark hands over a user in several frames, in no order, where Arrow batches end inside it: they are sorted as one."""
     last = state.get[0] if state.exists else None
     rows = []
-    for frame in frames:
-        for kind in frame.sort_values(["ts", "event_id"])["event_type"]:
-            if last is not None:
-                rows.append((last, kind))
-            last = kind
+    for kind in pd.concat(list(frames)).sort_values(["ts", "event_id"])["event_type"]:
+        if last is not None:
+            rows.append((last, kind))
+        last = kind
     if last is not None:
         state.update((last,))
     yield pd.DataFrame(rows, columns=["event_type", "after"])
