@@ -45,3 +45,11 @@ def test_entry_runs(spark):
 
 def test_corpus_operators_are_optional():
     assert {n for c in entry.CATALOGUES for n in c} <= set(entry.queries())
+
+
+@pytest.mark.parametrize("name", ["agg_collect_rows"])
+def test_query_reads_a_table(spark, tmp_path, name):
+    from pyspark.errors import AnalysisException
+
+    with pytest.raises(AnalysisException, match="PATH_NOT_FOUND"):
+        entry.queries()[name](spark, str(tmp_path)).collect()
