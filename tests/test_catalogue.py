@@ -47,7 +47,7 @@ def test_corpus_operators_are_optional():
     assert {n for c in entry.CATALOGUES for n in c} <= set(entry.queries())
 
 
-@pytest.mark.parametrize("name", ["agg_collect_rows", "agg_max_by_pivot", "balance_dealing", "cost_files", "cost_grid", "cost_iterations", "cost_jobs", "cost_inverse", "cost_lu", "cost_multiply_reads", "cost_page_misses"])
+@pytest.mark.parametrize("name", ["agg_collect_rows", "agg_max_by_pivot", "balance_dealing", "cost_files", "cost_grid", "cost_iterations", "cost_jobs", "cost_inverse", "cost_lu", "cost_multiply_reads", "cost_page_misses", "cost_sizes"])
 def test_query_reads_a_table(spark, tmp_path, name):
     from pyspark.errors import AnalysisException
 
