@@ -144,9 +144,15 @@ def forget() -> None:
     """Drop encoders and their caches: workers are reused, and other operators need the memory."""
     if _LOADED:
         _LOADED.clear()
-        gc.collect()
-        with contextlib.suppress(OSError, AttributeError):  # give freed pages back where the C library can
-            ctypes.CDLL(None).malloc_trim(0)
+        give_back()
+
+
+def give_back() -> None:
+    """Give the pages of freed memory back to the system where the C library can."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
 
 
 def pieces(texts: list[str | None], most_chars: int = 4_000_000):

@@ -220,7 +220,7 @@ class Features:
 
 
 def telling(seen: np.ndarray, hit: np.ndarray, n: int, ones: float, kept: int = KEPT) -> np.ndarray:
-    """Sorted numbers of the features whose knowledge raises the label's likelihood most."""
+    """Sorted places of the features whose knowledge raises the label's likelihood most."""
     p, q = (hit + 0.5) / (seen + 1.0), ones / n
     gain = hit * np.log(p / q) + (seen - hit) * np.log((1 - p) / (1 - q))
     gain[seen < 2] = 0
@@ -280,11 +280,12 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> tuple[np.nd
     n, ones = made.agg(F.count("*"), F.sum("toxic")).first()
     if not n or not ones or ones == n:
         return model, (np.zeros(0, np.int64), np.zeros(0), -math.inf)
-    counts = made.mapInArrow(count, "f long, seen long, hit long").groupBy("f").agg(F.sum("seen"), F.sum("hit")).where(F.col("sum(seen)") > 1).toArrow()
-    f, s, h = (c.to_numpy() for c in counts.columns)
-    seen, hit = np.zeros(3 * SPACE), np.zeros(3 * SPACE)
-    seen[f], hit[f] = s, h
-    pick = telling(seen, hit, n, ones)
+    counts = made.mapInArrow(count, "f long, seen long, hit long").groupBy("f").agg(F.sum("seen"), F.sum("hit")).where(F.col("sum(seen)") > 1)
+    counts = counts.select(*(F.col(c).cast("int") for c in counts.columns)).toArrow()
+    f, seen, hit = (c.to_numpy() for c in counts.columns)
+    order = np.argsort(f)  # only the features that there are: the driver holds no array over ``SPACE``
+    pick = f[order][telling(seen[order], hit[order], n, ones)].astype(np.int64)
+    del counts, f, seen, hit, order
 
     def narrow(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -295,7 +296,12 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> tuple[np.nd
     rows = [np.frombuffer(x.as_py(), "<u4") for x in got.column("f")]
     col = np.concatenate(rows).astype(np.int64)
     row = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
-    return model, (pick, *regression(col, row, got.column("toxic").to_numpy().astype(float), len(pick)))
+    labelled = got.column("toxic").to_numpy().astype(float)
+    del got, rows
+    fitted = model, (pick, *regression(col, row, labelled, len(pick)))
+    del col, row
+    tokens.give_back()
+    return fitted
 
 
 def with_score(docs: DataFrame, fitted: tuple[np.ndarray, tuple]) -> DataFrame:
